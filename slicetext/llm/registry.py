@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from slicetext.llm.packing import op2_genetic_packing
+from slicetext.llm.pieces import op10_piece_round_trip
 from slicetext.llm.rendezvous import op9_rendezvous_shards
 from slicetext.llm.simhash import op6_simhash_components
 
 QUERIES = {
+    "op2_genetic_packing": op2_genetic_packing,
     "op6_simhash_components": op6_simhash_components,
     "op9_rendezvous_shards": op9_rendezvous_shards,
+    "op10_piece_round_trip": op10_piece_round_trip,
 }
 ORACLES: dict[str, str] = {}
