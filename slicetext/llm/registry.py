@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from slicetext.llm.langid import op8_segmentation_language
+from slicetext.llm.line_crf import op7_line_crf_quality
 from slicetext.llm.packing import op2_genetic_packing
 from slicetext.llm.pieces import op10_piece_round_trip
 from slicetext.llm.rendezvous import op9_rendezvous_shards
@@ -10,6 +12,8 @@ from slicetext.llm.simhash import op6_simhash_components
 QUERIES = {
     "op2_genetic_packing": op2_genetic_packing,
     "op6_simhash_components": op6_simhash_components,
+    "op7_line_crf_quality": op7_line_crf_quality,
+    "op8_segmentation_language": op8_segmentation_language,
     "op9_rendezvous_shards": op9_rendezvous_shards,
     "op10_piece_round_trip": op10_piece_round_trip,
 }
