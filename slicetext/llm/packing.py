@@ -30,6 +30,7 @@ import pickle
 import random
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -57,6 +58,9 @@ PLAIN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^{BLANK}{
 #: What the shortcut leaves to the tokenizer: other scripts, the dotted capital i, and its special tokens.
 OTHER = re.compile("[^\x00-įı-ɏ]|<\\|(?:start|end)oftext\\|>")
 REMEMBERED, SHORT = 300_000, 48
+#: The character that byte-level vocabularies write for each byte: its own where it is printable, else the next from 256 on.
+PRINTED = [*range(33, 127), *range(161, 173), *range(174, 256)]
+BYTES = {b: b for b in PRINTED} | {b: 256 + i for i, b in enumerate(sorted({*range(256)} - {*PRINTED}))}
 
 
 class Words(dict):
@@ -65,9 +69,11 @@ class Words(dict):
     def __init__(self, path: str):
         super().__init__()
         self.tokenizer = Tokenizer.from_file(path)
+        self.merge = self.tokenizer.model.tokenize
 
     def __missing__(self, word: str) -> bytes:
-        found = np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, np.uint32).tobytes()
+        spelled = word if word.isalnum() and word.isascii() else word.encode().decode("latin-1").translate(BYTES)
+        found = array("I", [t.id for t in self.merge(spelled)]).tobytes()
         if len(word) <= SHORT:
             if len(self) >= REMEMBERED:
                 self.clear()
