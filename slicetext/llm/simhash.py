@@ -119,3 +119,10 @@ def near_duplicates(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str
 def op6_simhash_components(spark, sf_dir: str) -> DataFrame:
     found = near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def one_of_each(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` with one row of each component: that of the smallest key; rows without a key stay."""
+    found = near_duplicates(docs.select(key, text), max_bits, width, key, text)
+    chosen = found.where(F.col(key) == F.col("component_id")).select(key).distinct()
+    return docs.join(chosen, key, "left_semi").dropDuplicates([key]).select(docs.columns).unionByName(docs.where(F.col(key).isNull()))
