@@ -21,7 +21,7 @@ def decode(bitmaps: DataFrame, bits: str = "bits", at: str = "segment") -> DataF
     """``bitmaps`` with a row ``seq`` for each set bit: bytes that aren't zero, then their bits."""
     rest = [c for c in bitmaps.columns if c != bits]
     digits = F.hex(F.col(bits))
-    pairs = F.transform(F.sequence(F.lit(0), F.length(digits) / 2 - 1), lambda i: F.struct(i.cast("int").alias("byte"), F.conv(F.substring(digits, (2 * i + 1).cast("int"), F.lit(2)), 16, 10).cast("int").alias("value")))
+    pairs = F.transform(F.sequence(F.lit(0), (F.length(digits) / 2 - 1).cast("int")), lambda i: F.struct(i.cast("int").alias("byte"), F.conv(F.substring(digits, (2 * i + 1).cast("int"), F.lit(2)), 16, 10).cast("int").alias("value")))
     spread = bitmaps.select(*rest, F.explode(F.filter(pairs, lambda x: x["value"] != 0)).alias("b"))
     each = spread.select(*rest, "b", F.explode(F.filter(F.sequence(F.lit(0), F.lit(7)), lambda i: F.getbit(F.col("b.value").cast("long"), i) == 1)).alias("bit"))
     return each.select(*rest, ((F.col(at) - 1) * SEGMENT + F.col("b.byte") * 8 + F.col("bit") + 1).alias("seq"))

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
+from slicetext.plans import choices, experiments
+
+QUERIES = {**experiments.QUERIES, **choices.QUERIES}
+ORACLES = {**experiments.ORACLES, **choices.ORACLES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id")
+    """A thousand words that are there and a thousand that aren't, in one-level compressed slices."""
+    return QUERIES["single_search"](spark, sf_dir)
