@@ -24,6 +24,7 @@ underflow); repeated rows score alike; a null id is kept; extra columns are not
 from __future__ import annotations
 
 import re
+from array import array
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -46,9 +47,9 @@ ROUNDS, PSEUDO = 4, 0.02
 #: Chance of a character that no piece covers, and the scale of a character, which keeps sums in range.
 STRANGE, SCALE = 1e-7, 16.0
 #: Words whose likelihoods a worker keeps; words longer than this aren't kept.
-REMEMBERED, SHORT = 400_000, 40
+REMEMBERED, SHORT = 150_000, 40
 #: Lattice nodes handled at once.
-NODES = 400_000
+NODES = 50_000
 
 
 def vocabulary_path(name: str = "piece_bpe_32k.model") -> str:
@@ -82,7 +83,7 @@ class Lattice:
     @classmethod
     def of(cls, words: list[str], path: str) -> Lattice:
         pieces, alone, n = automaton(path)
-        first, last, source, target, piece, depth = [], [], [], [], [], []
+        first, last, source, target, piece, depth = (array("q") for _ in range(6))
         node = 0
         for word in words:
             spelled = MARK + word
@@ -101,10 +102,10 @@ class Lattice:
             node += len(spelled)
             last.append(node)
             node += 1
-        depths, targets = np.array(depth, np.int32), np.array(target, np.int64)
+        depths, targets = np.array(depth), np.array(target)
         order = np.lexsort((targets, depths))
         cuts = np.searchsorted(depths[order], np.arange(depths.max(initial=-1) + 2))
-        return cls(np.array(first), np.array(last), np.array(source, np.int64)[order], targets[order], np.array(piece, np.int64)[order], cuts)
+        return cls(np.array(first), np.array(last), np.array(source)[order], targets[order], np.array(piece)[order], cuts)
 
     def forward(self, chance: np.ndarray) -> np.ndarray:
         """``(nodes, languages)`` scaled sums over all ways to each node; ``chance`` is ``(edges, languages)``."""
@@ -175,28 +176,24 @@ class Model:
         if not self.langs:
             return [UNKNOWN] * len(texts), [0.0] * len(texts)
         found = [WORD.findall(t.lower()) if t else [] for t in texts]
-        if len(self.known) > REMEMBERED:
-            self.known, self.values = {}, None
-        base = len(self.known)
-        fresh = list({w for ws in found for w in ws}.difference(self.known))
-        kept = [w for w in fresh if len(w) <= SHORT]
-        rare = [w for w in fresh if len(w) > SHORT]
-        new = self.likelihoods(kept + rare)
-        old = self.values if self.values is not None else np.zeros((0, len(self.langs)))
-        values = np.concatenate([old, new])
-        self.known.update(zip(kept, range(base, base + len(kept)), strict=True))
-        lookup = self.known if not rare else self.known | dict(zip(rare, range(base + len(kept), len(values)), strict=True))
-        self.values = values[: base + len(kept)]
+        if len(self.known) > REMEMBERED or self.values is None:
+            self.known, self.values = {}, np.zeros((0, len(self.langs)))
+        base, known = len(self.known), self.known
+        fresh = list({w for ws in found for w in ws}.difference(known))
+        known.update(zip(fresh, range(base, base + len(fresh)), strict=True))
+        self.values = values = np.concatenate([self.values, self.likelihoods(fresh)])
         langs, scores = [], []
         for ws in found:
             if not ws:
                 langs.append(UNKNOWN)
                 scores.append(0.0)
                 continue
-            total = self.prior + values[np.fromiter(map(lookup.__getitem__, ws), np.int64, len(ws))].sum(axis=0)
+            total = self.prior + values[np.fromiter(map(known.__getitem__, ws), np.int64, len(ws))].sum(axis=0)
             best = int(total.argmax())
             langs.append(self.langs[best])
             scores.append(float(1 / np.exp(total - total[best]).sum()))
+        if any(len(w) > SHORT for w in fresh):  # long words aren't kept
+            self.known, self.values = {}, None
         return langs, scores
 
 
