@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from slicetext.plans import choices, experiments
+from slicetext.plans import choices, experiments, surface
 
-QUERIES = {**experiments.QUERIES, **choices.QUERIES}
-ORACLES = {**experiments.ORACLES, **choices.ORACLES}
+QUERIES = {**experiments.QUERIES, **choices.QUERIES, **surface.QUERIES}
+ORACLES = {**experiments.ORACLES, **choices.ORACLES, **surface.ORACLES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -432,13 +432,13 @@ def frequent_word_ablation(spark, sf_dir):
 
 
 @query(f"""WITH {U}, o AS (SELECT word, row_number() OVER (ORDER BY md5(word || ':' || unit_id), word) AS o FROM vw), p AS (SELECT DISTINCT {sqltext.slot('word', 32_000)} AS slot, unit_id FROM vw), c AS (SELECT slot, (count(*) + 15) // 16 AS chain FROM p GROUP BY slot)
-SELECT round(avg(1 + c.chain), 6) AS reads, round(max(c.chain), 6) AS longest FROM o JOIN c ON c.slot = {sqltext.slot('o.word', 32_000)} WHERE o <= 1000""")
+SELECT round(avg(1 + c.chain), 6) AS reads, CAST(max(c.chain) AS DOUBLE) AS longest FROM o JOIN c ON c.slot = {sqltext.slot('o.word', 32_000)} WHERE o <= 1000""")
 def weighted_query_reads(spark, sf_dir):
     """Reads of the one-level index when words are asked as often as they are used."""
     archive, design = Archive.of(spark, sf_dir), PUBLISHED[0][2]
     chains = postings.directory(postings.single_pairs(archive.units, design), ["slot"], design.bucket_capacity)
     drawn = workload.weighted(archive.units).withColumn("slot", hashing.slot(F.col("word"), design.slots))
-    return chains.join(F.broadcast(drawn), "slot").agg(r6(F.avg(1 + F.col("n_buckets"))).alias("reads"), F.round(F.max("n_buckets").cast("double"), 6).alias("longest"))
+    return chains.join(F.broadcast(drawn), "slot").agg(r6(F.avg(1 + F.col("n_buckets"))).alias("reads"), F.max("n_buckets").cast("double").alias("longest"))
 
 
 @query(f"""WITH {U}, v AS (SELECT CAST(round(count(DISTINCT word) / 0.85) AS BIGINT) AS s FROM vw), p AS (SELECT DISTINCT {sqltext.slot('word', '(SELECT s FROM v)')} AS slot, unit_id FROM vw)
