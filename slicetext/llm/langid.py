@@ -43,6 +43,8 @@ WORD = re.compile(r"[^\W\d_]+")
 UNKNOWN = "und"
 #: Training documents of a language.
 MAX_DOCS = 400
+#: Hash ranges, as bits, that are counted to find where a language's first documents end.
+PART_BITS = 10
 ROUNDS, PSEUDO = 4, 0.02
 #: Chance of a character that no piece covers, and the scale of a character, which keeps sums in range.
 STRANGE, SCALE = 1e-7, 16.0
@@ -228,8 +230,12 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
 def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str = "text", lang: str = "lang", max_docs: int = MAX_DOCS) -> Model:
     """A model of at most ``max_docs`` documents of each language that have a text."""
     named = docs.select(F.col(key).alias("k"), F.col(lang).alias("g")).where("k is not null and g is not null")
-    first = Window.partitionBy("g").orderBy(F.xxhash64("k"), "k")
-    chosen = named.withColumn("n", F.row_number().over(first)).where(F.col("n") <= max_docs).select("k", "g").distinct()  # limited before the shuffle, too
+    named = named.withColumn("h", F.xxhash64("k")).withColumn("part", F.shiftrightunsigned("h", 64 - PART_BITS))
+    before = F.sum("n").over(Window.partitionBy("g").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+    parts = named.groupBy("g", "part").agg(F.count("*").alias("n")).withColumn("before", before)  # at most 2 ** PART_BITS rows a language
+    parts = parts.where(F.coalesce("before", F.lit(0)) < max_docs).select("g", "part")
+    order = Window.partitionBy("g").orderBy("part", "h", "k")
+    chosen = named.join(F.broadcast(parts), ["g", "part"]).withColumn("n", F.row_number().over(order)).where(F.col("n") <= max_docs).select("k", "g").distinct()
     rows = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(chosen), ["k", "g"]).select("g", "t", "k").collect()
     return train([(r["g"], r["t"]) for r in sorted(rows, key=lambda r: (r["k"], r["g"], r["t"]))], path or vocabulary_path())
 
