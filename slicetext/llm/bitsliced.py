@@ -55,7 +55,7 @@ class SlicedBlock:
         bits = np.zeros((len(maps), self.words * 64), np.uint8)
         if maps:
             bits[:, :n] = np.array(maps, np.uint8)
-        plain = np.packbits(bits, axis=1, bitorder="little").view(np.uint64)
+        plain = np.packbits(bits, axis=1, bitorder="little").reshape(len(maps) * self.words, 8).view(np.uint64).reshape(len(maps), self.words)
         self.first = np.cumsum([0, *self.digits])
         self.slices = np.concatenate([plain, ~plain])
         valid = np.zeros(self.words * 64, np.uint8)
