@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from slicetext.plans import choices, experiments, surface
+from slicetext.plans import choices, experiments, streams, surface
 
-QUERIES = {**experiments.QUERIES, **choices.QUERIES, **surface.QUERIES}
-ORACLES = {**experiments.ORACLES, **choices.ORACLES, **surface.ORACLES}
+QUERIES = {**experiments.QUERIES, **choices.QUERIES, **surface.QUERIES, **streams.QUERIES}
+ORACLES = {**experiments.ORACLES, **choices.ORACLES, **surface.ORACLES, **streams.ORACLES}
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
