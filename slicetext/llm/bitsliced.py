@@ -156,9 +156,11 @@ def top_k(vectors: DataFrame, k: int = 5, step: int = QUERY_STEP, key: str = "ve
     def search(mine: pd.DataFrame, theirs: pd.DataFrame) -> pd.DataFrame:
         out: list[tuple] = []
         for block_ids, block_values, dims in zip(mine["ids"], mine["values"], mine["dims"], strict=True):
-            index = SlicedBlock(np.frombuffer(block_ids, np.int64), np.frombuffer(block_values, np.int32).reshape(-1, dims))
+            known = np.frombuffer(block_ids, np.int64)
+            index = SlicedBlock(known, np.frombuffer(block_values, np.int32).reshape(len(known), dims))
             for ids, values in zip(theirs["ids"], theirs["values"], strict=True):
-                for own, query in zip(np.frombuffer(ids, np.int64), np.frombuffer(values, np.int32).reshape(-1, dims).astype(np.int64), strict=True):
+                owners = np.frombuffer(ids, np.int64)
+                for own, query in zip(owners, np.frombuffer(values, np.int32).reshape(len(owners), dims).astype(np.int64), strict=True):
                     at = index.top(int(own), query, k)
                     out += zip([own] * len(at), index.ids[at], index.vectors[at] @ query, strict=True)
         return pd.DataFrame(np.array(out, np.int64).reshape(-1, 3), columns=["query_id", "found", "score"])
