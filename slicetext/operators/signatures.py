@@ -38,21 +38,23 @@ def bits_set(vocab: Column, places: Places) -> Column:
 
 
 def row_signatures(units: DataFrame, design: Design, places: Places | None = None) -> DataFrame:
-    """``(unit_id, sig)``: each unit's bits as an array of numbers of ``CHUNK`` bits."""
-    chunks = -(-design.width // CHUNK)
-    found = units.select("unit_id", bits_set(F.col("vocab"), places or placing(design)).alias("at"))
-    part = lambda c: F.aggregate(F.filter(F.col("at"), lambda p: (p / CHUNK).cast("int") == c), F.lit(0).cast("long"), lambda s, p: s.bitwiseOR(F.expr(f"shiftleft(1L, 0)") * F.pow(F.lit(2), F.pmod(p, F.lit(CHUNK))).cast("long")))
-    return found.select("unit_id", F.transform(F.sequence(F.lit(0), F.lit(chunks - 1)), part).alias("sig"))
-
+    """``(unit_id, sig)``: each unit's bits as an array of numbers of ``CHUNK`` bits.
 
-def row_signatures_grouped(units: DataFrame, design: Design, places: Places | None = None) -> DataFrame:
-    """The same by a shuffle with OR as a partial aggregate: for units of very many words."""
+    OR is a partial aggregate and a unit's positions are made where the unit is, so what
+    is shuffled is one finished row a unit.
+    """
     at = units.select("unit_id", F.explode_outer(F.flatten(F.transform("vocab", places or placing(design)))).alias("p"))
-    bit = F.pow(F.lit(2), F.pmod("p", F.lit(CHUNK))).cast("long")
-    words = at.groupBy("unit_id", (F.col("p") / CHUNK).cast("int").alias("c")).agg(F.bit_or(bit).alias("bits"))
-    chunks = -(-design.width // CHUNK)
-    kept = words.groupBy("unit_id").agg(F.map_from_entries(F.collect_list(F.when(F.col("c").isNotNull(), F.struct("c", "bits")))).alias("by"))
-    return kept.select("unit_id", F.transform(F.sequence(F.lit(0), F.lit(chunks - 1)), lambda c: F.coalesce(F.try_element_at("by", c), F.lit(0).cast("long"))).alias("sig"))
+    at = at.select("unit_id", (F.col("p") / CHUNK).cast("int").alias("c"), F.pow(F.lit(2), F.pmod("p", F.lit(CHUNK))).cast("long").alias("bit"))
+    chunks = [F.coalesce(F.bit_or(F.when(F.col("c") == c, F.col("bit"))), F.lit(0).cast("long")) for c in range(-(-design.width // CHUNK))]
+    return at.groupBy("unit_id").agg(F.array(*chunks).alias("sig"))
+
+
+def row_signatures_local(units: DataFrame, design: Design, places: Places | None = None) -> DataFrame:
+    """The same without a shuffle, inside the row: for short units and narrow signatures, as it scans them once a chunk."""
+    found = units.select("unit_id", bits_set(F.col("vocab"), places or placing(design)).alias("at"))
+    bit = lambda s, p: s.bitwiseOR(F.pow(F.lit(2), F.pmod(p, F.lit(CHUNK))).cast("long"))
+    part = lambda c: F.aggregate(F.filter(F.col("at"), lambda p: (p / CHUNK).cast("int") == c), F.lit(0).cast("long"), bit)
+    return found.select("unit_id", F.transform(F.sequence(F.lit(0), F.lit(-(-design.width // CHUNK) - 1)), part).alias("sig"))
 
 
 def weight(sig: Column) -> Column:

@@ -50,9 +50,10 @@ def test_rows_and_slices_are_one_matrix(archive, asked):
     d = DESIGNS[ROWS]
     one = rows(Index(ROWS, d, archive.units).search_many(asked))
     assert one == rows(Index(SLICES, d, archive.units).search_many(asked))
-    built = signatures.row_signatures(archive.units, d).select("unit_id", "sig")
-    grouped = signatures.row_signatures_grouped(archive.units, d).select("unit_id", F.col("sig").alias("other"))
-    assert built.join(grouped, "unit_id").where("sig <> other").count() == 0
+    few, d = archive.units.where("block_no = 0").limit(40), Design(width=101, m=3)
+    built = signatures.row_signatures(few, d).select("unit_id", "sig")
+    local = signatures.row_signatures_local(few, d).select("unit_id", F.col("sig").alias("other"))
+    assert built.join(local, "unit_id").where("sig = other").count() == few.count()
 
 
 def test_coded_rows_and_single_slices_agree(archive, asked):
