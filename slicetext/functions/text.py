@@ -28,6 +28,12 @@ def words_of(text: Column) -> Column:
     return F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), SEPARATOR), lambda w: w != "")
 
 
+def spread(docs: DataFrame) -> DataFrame:
+    """``docs`` over as many partitions as there are cores, where they come in fewer (a table of a file or two)."""
+    cores = docs.sparkSession.sparkContext.defaultParallelism
+    return docs.repartition(cores) if docs.rdd.getNumPartitions() < cores else docs
+
+
 def tokenize(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
     return docs.select(F.col(key).alias("doc_id"), words_of(F.col(text)).alias("words"))
 

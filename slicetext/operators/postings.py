@@ -91,6 +91,17 @@ def single_search(postings: DataFrame, queries: DataFrame, design: Design, slot:
     return postings.join(F.broadcast(asked), "slot").select("query_id", F.explode("ptrs").alias("unit_id"))
 
 
+def indirect_pairs(numbered_units: DataFrame, design: Design) -> DataFrame:
+    """One-level pointers before the simplification: positions of units, which a pointer table turns into units."""
+    return single_pairs(numbered_units.select(F.col("seq").alias("unit_id"), "vocab"), design)
+
+
+def indirect_search(postings: DataFrame, pointers: DataFrame, queries: DataFrame, design: Design) -> DataFrame:
+    """The same search with one more access for each unit found: ``pointers(seq, unit_id)`` is looked up."""
+    found = single_search(postings, queries, design).withColumnRenamed("unit_id", "seq")
+    return found.join(pointers.select("seq", "unit_id"), "seq").select("query_id", "unit_id")
+
+
 def double_search(postings: DataFrame, queries: DataFrame, design: Design) -> DataFrame:
     """``(query_id, unit_id)`` from two-level buckets: at most one code of the slot matches."""
     asked = queries.select("query_id", hashing.slot(F.col("word"), design.slots).alias("slot"), hashing.code(F.col("word"), design.code_bits).alias("code"))

@@ -20,7 +20,7 @@ def hits(vocab_words: DataFrame, n: int = QUERIES) -> DataFrame:
 
 def misses(other_words: DataFrame, archive_words: DataFrame, n: int = QUERIES) -> DataFrame:
     """``n`` words of other texts that the archive never has, numbered after the hits."""
-    absent = other_words.select("word").distinct().join(archive_words.select("word").distinct(), "word", "left_anti")
+    absent = other_words.select("word").distinct().join(archive_words.select("word"), "word", "left_anti")
     chosen = absent.select("word", F.md5("word").alias("o")).orderBy("o", "word").limit(n)
     return chosen.select((F.row_number().over(Window.orderBy("o", "word")) - 1 + QUERIES).cast("long").alias("query_id"), "word", F.lit("miss").alias("kind"))
 

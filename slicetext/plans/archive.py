@@ -11,15 +11,40 @@ from slicetext.functions import text
 from slicetext.operators import workload
 
 
+#: The units in use: one archive's at a time.
+_held: list[DataFrame] = []
+
+
+def hold(units: DataFrame) -> DataFrame:
+    """``units`` kept (in memory, else on disk) while they are the last ones asked for; lost parts are made again."""
+    while _held:
+        earlier = _held.pop()
+        if earlier.sparkSession is units.sparkSession:
+            earlier.unpersist()
+    _held.append(units.persist())
+    return units
+
+
+def hold_too(frame: DataFrame) -> DataFrame:
+    """``frame`` kept as long as the units that it was made from."""
+    _held.append(frame.persist())
+    return frame
+
+
 class Archive:
-    """Units of one table of texts. Nothing runs until a frame is used but the stop list."""
+    """Units of one table of texts. Nothing runs until a frame is used but the stop list.
+
+    An experiment reads the units several times (sizes, queries, every level of an
+    index), so they are made once and held.
+    """
 
     def __init__(self, tokens: DataFrame, width: int | None = text.BLOCK_WORDS, stops: int = text.STOP_WORDS):
         self.tokens, self.width, self.n_stops = tokens, width, stops
 
     @classmethod
     def of(cls, spark: SparkSession, sf_dir: str, table: str = "documents", key: str = "doc_id", column: str = "text", **options) -> Archive:
-        return cls(text.tokenize(spark.read.parquet(f"{sf_dir}/{table}.parquet"), column, key), **options)
+        docs = spark.read.parquet(f"{sf_dir}/{table}.parquet").select(key, column)
+        return cls(text.tokenize(text.spread(docs), column, key), **options)
 
     @cached_property
     def stops(self) -> list[str]:
@@ -32,7 +57,7 @@ class Archive:
     @cached_property
     def units(self) -> DataFrame:
         """Units with their vocabulary."""
-        return text.unit_vocab(self.split, self.stops)
+        return hold(text.unit_vocab(self.split, self.stops))
 
     @cached_property
     def size(self) -> dict:
@@ -46,8 +71,12 @@ class Archive:
 
     @cached_property
     def hits(self) -> DataFrame:
-        return workload.hits(self.words)
+        """A thousand words of the archive, as a local table."""
+        return self._local(workload.hits(self.words))
 
     def misses(self, other: DataFrame) -> DataFrame:
-        """Words of other tokens that no document has, common words included."""
-        return workload.misses(other.select(F.explode("words").alias("word")), self.tokens.select(F.explode("words").alias("word")))
+        """A thousand words of other tokens that no document has (common words included), as a local table."""
+        return self._local(workload.misses(other.select(F.explode("words").alias("word")), self.tokens.select(F.explode(F.array_distinct("words")).alias("word"))))
+
+    def _local(self, queries: DataFrame) -> DataFrame:
+        return queries.sparkSession.createDataFrame(queries.collect(), queries.schema)  # of a stated, fixed number of rows

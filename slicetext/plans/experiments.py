@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from slicetext.functions import hashing, text
 from slicetext.operators import baselines, measures, postings, signatures, workload
 from slicetext.plans import cost, sqltext
-from slicetext.plans.archive import Archive
+from slicetext.plans.archive import Archive, hold_too
 from slicetext.plans.design import DOUBLE, EXACT, ROWS, SINGLE, SLICES, Design
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -299,13 +299,47 @@ def ordered_slot_prefix(spark, sf_dir):
     return archive.units.where(F.exists("vocab", lambda w: w.startswith("an"))).join(near, "unit_id", "left_semi").agg(F.count("*").alias("n_units"))
 
 
+@query(SINGLE_SQL)
+def single_indirect_search(spark, sf_dir):
+    """One-level slices with positions and a pointer table."""
+    archive, design = Archive.of(spark, sf_dir), PUBLISHED[0][2]
+    queries = asked(archive, spark, sf_dir)
+    units = signatures.numbered(archive.units)
+    stored = postings.buckets(postings.indirect_pairs(units, design), ["slot"], design.bucket_capacity)
+    return _answers(postings.indirect_search(stored, units, queries, design), baselines.scan(archive.units, queries), queries)
+
+
+MATRIX = "((997 * n_units + 8191) // 8192)"
+
+
+@query(f"""WITH {U}, {sqltext.sizes()}, {Q}, pt AS ({AT}), qa AS ({ASKED_AT}), qn AS (SELECT query_id, count(*) AS n FROM qa GROUP BY query_id),
+cand AS (SELECT query_id, count(*) AS n FROM (SELECT qa.query_id, pt.unit_id FROM qa JOIN pt USING (p) GROUP BY qa.query_id, pt.unit_id HAVING count(*) = (SELECT n FROM qn WHERE qn.query_id = qa.query_id)) GROUP BY query_id),
+df AS (SELECT q.query_id, count(*) AS df FROM q JOIN vw USING (word) GROUP BY q.query_id),
+m AS (SELECT q.kind, avg(coalesce(c.n, 0)) AS found, avg((coalesce(c.n, 0) - coalesce(d.df, 0)) / ((SELECT n_units FROM coll) - coalesce(d.df, 0))) AS fd, avg(n.n) AS m FROM q LEFT JOIN cand c USING (query_id) LEFT JOIN df d USING (query_id) JOIN qn n USING (query_id) GROUP BY q.kind)
+SELECT kind, round(fd, 6) AS false_drop, round({MATRIX} + found, 6) AS row_reads, round(m * ((n_units + 8191) // 8192) + found, 6) AS slice_reads, round((SELECT count(*) FROM pt) / n_units + 1, 6) AS slice_insert, 997.0::DOUBLE AS slice_insert_all FROM m, coll""")
+def signature_reads(spark, sf_dir):
+    """Row signatures and plain slices simulated: false drops, pages of the matrix and pointers read, bits written."""
+    archive, d = Archive.of(spark, sf_dir), SIGNED
+    queries = asked(archive, spark, sf_dir)
+    units = signatures.numbered(archive.units)
+    stored = signatures.slices(units, d)
+    answers = _answers(signatures.slice_search(stored, units, queries, d), baselines.scan(archive.units, queries), queries)
+    n, bits = archive.size["n_units"], d.page * d.byte_bits
+    m = queries.select("query_id", F.size(F.array_distinct(hashing.positions(F.col("word"), d.width, d.m))).alias("m"))
+    found = answers.join(F.broadcast(m), "query_id").groupBy("kind").agg(F.avg("candidates").alias("found"), F.avg((F.col("candidates") - F.col("actual")) / (n - F.col("actual"))).alias("fd"), F.avg("m").alias("m"))
+    written = stored.agg((F.sum(F.bitmap_count("bits")) / n + 1).alias("written"))  # one row
+    return found.crossJoin(F.broadcast(written)).select(
+        "kind", r6("fd").alias("false_drop"), r6(-(-d.width * n // bits) + F.col("found")).alias("row_reads"), r6(F.col("m") * -(-n // bits) + F.col("found")).alias("slice_reads"), r6("written").alias("slice_insert"), F.lit(float(d.width)).alias("slice_insert_all"),
+    )
+
+
 # --- measures against the model -----------------------------------------------------------------
 
 
 def _measured(spark, sf_dir):
     archive = Archive.of(spark, sf_dir)
     grid = measures.grid_of(spark, PUBLISHED)
-    return archive, grid, measures.structures(archive.units, grid)
+    return archive, grid, {name: hold_too(made) for name, made in measures.structures(archive.units, grid).items()}
 
 
 def _model_rows() -> list[dict]:

@@ -63,7 +63,7 @@ SELECT word, count(DISTINCT unit_id) AS candidates, count(DISTINCT CASE WHEN own
 
 
 def _kind(spark, source, key, column):
-    archive = Archive(text.tokenize(source, column, key), width=None)
+    archive = Archive(text.tokenize(text.spread(source), column, key), width=None)
     queries = workload.hits(archive.words, 500)
     found = workload.resolve(postings.single_search(_single(archive.units), queries, ONE), baselines.scan(archive.units, queries))
     counts = found.groupBy("query_id").agg(F.count("*").alias("candidates"), F.count(F.when(F.col("is_actual"), 1)).alias("actual"))
