@@ -24,11 +24,11 @@ underflow); repeated rows score alike; a null id is kept; extra columns are not
 from __future__ import annotations
 
 import re
-from array import array
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import lru_cache
+from itertools import chain
 
 import ahocorasick
 import numpy as np
@@ -39,6 +39,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 MARK = "▁"
+#: Above the length of any piece.
+LONGEST = 256
 WORD = re.compile(r"[^\W\d_]+")
 UNKNOWN = "und"
 #: Training documents of a language.
@@ -49,7 +51,7 @@ ROUNDS, PSEUDO = 4, 0.02
 #: Chance of a character that no piece covers, and the scale of a character, which keeps sums in range.
 STRANGE, SCALE = 1e-7, 16.0
 #: Words whose likelihoods a worker keeps; words longer than this aren't kept.
-REMEMBERED, SHORT = 150_000, 40
+REMEMBERED, SHORT = 250_000, 40
 #: Lattice nodes handled at once.
 NODES = 50_000
 
@@ -59,16 +61,16 @@ def vocabulary_path(name: str = "piece_bpe_32k.model") -> str:
 
 
 @lru_cache(maxsize=2)
-def automaton(path: str) -> tuple[ahocorasick.Automaton, frozenset[str], int]:
-    """The pieces that words can use, those of one character, and how many there are."""
+def automaton(path: str) -> tuple[ahocorasick.Automaton, int]:
+    """The pieces that words can use, each with its number times ``LONGEST`` plus its length, and how many there are."""
     model = sentencepiece.SentencePieceProcessor(model_file=path)
     names = sorted({p for p in (model.id_to_piece(i) for i in range(model.get_piece_size())) if WORD.fullmatch(p.removeprefix(MARK)) or p == MARK})
     names = [p for p in names if p == p.lower()]
     found = ahocorasick.Automaton()
     for i, name in enumerate(names):
-        found.add_word(name, (i, len(name)))
+        found.add_word(name, i * LONGEST + len(name))
     found.make_automaton()
-    return found, frozenset(n for n in names if len(n) == 1), len(names)
+    return found, len(names)
 
 
 @dataclass
@@ -84,30 +86,23 @@ class Lattice:
 
     @classmethod
     def of(cls, words: list[str], path: str) -> Lattice:
-        pieces, alone, n = automaton(path)
-        first, last, source, target, piece, depth = (array("q") for _ in range(6))
-        node = 0
-        for word in words:
-            spelled = MARK + word
-            first.append(node)
-            for end, (i, length) in pieces.iter(spelled):
-                source.append(node + end + 1 - length)
-                target.append(node + end + 1)
-                piece.append(i)
-                depth.append(end)
-            for end, char in enumerate(spelled):
-                if char not in alone:
-                    source.append(node + end)
-                    target.append(node + end + 1)
-                    piece.append(n)
-                    depth.append(end)
-            node += len(spelled)
-            last.append(node)
-            node += 1
-        depths, targets = np.array(depth), np.array(target)
+        pieces, n = automaton(path)
+        said = "\n".join(MARK + word for word in words)  # a node is a place in this text; line feeds part the words
+        sizes = np.fromiter(map(len, words), np.int64, len(words)) + 1
+        first = np.cumsum(sizes + 1) - sizes - 1
+        last = first + sizes
+        found = np.fromiter(chain.from_iterable(pieces.iter(said)), np.int64).reshape(-1, 2)
+        alone = np.zeros(len(said), bool)
+        alone[last[:-1]] = True
+        alone[found[found[:, 1] % LONGEST == 1, 0]] = True
+        strange = np.flatnonzero(~alone)
+        found = np.concatenate([found, np.stack([strange, np.full(len(strange), n * LONGEST + 1)], axis=1)])
+        ends, targets = found[:, 0], found[:, 0] + 1
+        source, piece = targets - found[:, 1] % LONGEST, found[:, 1] // LONGEST
+        depths = ends - first[np.searchsorted(first, ends, side="right") - 1] if len(words) else ends
         order = np.lexsort((targets, depths))
         cuts = np.searchsorted(depths[order], np.arange(depths.max(initial=-1) + 2))
-        return cls(np.array(first), np.array(last), np.array(source)[order], targets[order], np.array(piece)[order], cuts)
+        return cls(first, last, source[order], targets[order], piece[order], cuts)
 
     def forward(self, chance: np.ndarray) -> np.ndarray:
         """``(nodes, languages)`` scaled sums over all ways to each node; ``chance`` is ``(edges, languages)``."""
@@ -207,7 +202,7 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
     for lang, text in texts:
         words[langs.index(lang)].update(s for w in WORD.findall(text.lower()) for s in spans(w))
     every = sorted(set().union(*words)) if langs else []
-    _, _, n = automaton(path)
+    _, n = automaton(path)
     table = np.full((n + 1, len(langs)), 1 / n)
     table[n] = STRANGE
     lattices = [(Lattice.of(some, path), np.array([[c[w] for c in words] for w in some], np.float64)) for some in chunks(every)]

@@ -17,10 +17,10 @@ def every_way(word, chance, pieces, strange):
 def test_likelihood_by_enumeration():
     path = langid.vocabulary_path()
     model = langid.train([("en", "the thing that they think"), ("de", "das ding das sie denken ß")], path)
-    auto, alone, n = langid.automaton(path)
+    auto, n = langid.automaton(path)
     for word in ("the", "ding", "ßthat", "☃x", "denken"):
         for j in range(2):
-            chance = {name: model.table[i, j] for name, (i, _) in auto.items()}
+            chance = {name: model.table[v // langid.LONGEST, j] for name, v in auto.items()}
             want = math.log(every_way(langid.MARK + word, chance, set(chance), langid.STRANGE))
             assert math.isclose(model.likelihoods([word])[0, j], want, rel_tol=1e-9)
     long = "the" * 400
