@@ -27,6 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
+
 TAG = re.compile(r"""<(?:!--.*?(?:-->|\Z)|(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^'">]|"[^"]*"|'[^']*')*)>|[!?][^>]*(?:>|\Z))""", re.S)
 ATTRIBUTE = re.compile(r"""([a-zA-Z_:][\w:.-]*)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""")
 BLANK = re.compile(r"\s+")
@@ -273,4 +275,4 @@ def extracted(pages: DataFrame, key: str = "page_id", page: str = "html", keep:
 
 
 def op1_block_tree_text(spark, sf_dir: str) -> DataFrame:
-    return extracted(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+    return extracted(spread(spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")))

@@ -38,6 +38,8 @@ import sentencepiece
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
+
 MARK = "▁"
 #: Above the length of any piece.
 LONGEST = 256
@@ -266,5 +268,5 @@ def op8_segmentation_language(spark, sf_dir: str) -> DataFrame:
     fold = F.crc32(F.col("doc_id").cast("string")) % 3
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     model = fit(docs.where(fold != 1))
-    found = predict(docs.select("doc_id", "text"), model)
+    found = predict(spread(docs.select("doc_id", "text")), model)
     return found.select("doc_id", F.coalesce(fold == 1, F.lit(False)).alias("held_out"), "lang_pred", "score")

@@ -27,6 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
+
 #: Labelled documents that training reads at most.
 MAX_DOCS = 4000
 #: Score from which a document is predicted good.
@@ -203,7 +205,7 @@ def fold(key: str, n: int):
 
 
 def op7_line_crf_quality(spark, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    docs = spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where(fold("doc_id", 4) != 2)
     held = F.coalesce(fold("doc_id", 4) == 2, F.lit(False)).alias("held_out")
     scored = score(docs, fit(docs, labels))

@@ -42,6 +42,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from slicetext.functions.text import spread
 from slicetext.llm.common import settle
 
 CAPACITY = 2048
@@ -318,4 +319,4 @@ def packed(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, k
 
 
 def op2_genetic_packing(spark, sf_dir: str) -> DataFrame:
-    return packed(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return packed(spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))

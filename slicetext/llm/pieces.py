@@ -33,6 +33,8 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
+
 MARK = "▁"
 #: What an uncovered character costs below the worst piece.
 PENALTY = 10.0
@@ -184,4 +186,4 @@ def digests(docs: DataFrame, path: str | None = None, key: str = "doc_id", text:
 
 
 def op10_piece_round_trip(spark, sf_dir: str) -> DataFrame:
-    return digests(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return digests(spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))

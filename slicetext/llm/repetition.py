@@ -28,6 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
+
 #: Words of a repeat that counts for the method, the share of words that such repeats may cover, and the longest allowed.
 MIN_WORDS, MAX_COVERED, MAX_REPEAT = 20, 0.10, 50
 #: The base rule's windows.
@@ -185,4 +187,4 @@ def judged(docs: DataFrame, min_words: int = MIN_WORDS, max_covered: float = MAX
 
 
 def op3_suffix_repetition(spark, sf_dir: str) -> DataFrame:
-    return judged(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    return judged(spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))

@@ -30,6 +30,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from slicetext.functions.text import spread
 from slicetext.llm.common import components, settle
 
 #: Classes of a bucket up to which it is joined with itself.
@@ -117,7 +118,7 @@ def near_duplicates(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str
 
 
 def op6_simhash_components(spark, sf_dir: str) -> DataFrame:
-    found = near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    found = near_duplicates(spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
