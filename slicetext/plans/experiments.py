@@ -484,3 +484,42 @@ def dense_hashing(spark, sf_dir):
     slots = int(n["vocabulary"] / 0.85 + 0.5)
     pairs = postings.single_pairs(archive.units, Design(slots=slots, code_bits=0))
     return pairs.agg(F.lit(slots).cast("long").alias("slots"), F.count_distinct("slot").alias("used"), r6(F.count("*") / slots / n["n_units"]).alias("false_drop"))
+
+
+# --- at equal space, and the rejected record ------------------------------------------------------
+
+#: Postings buckets of four pointers, which fit a long-tailed vocabulary, at about the same space for each method.
+EVEN = [
+    (0, SINGLE, Design(slots=64_000, code_bits=0, posting_bucket=20)),
+    (1, DOUBLE, Design(slots=2000, code_bits=8, posting_bucket=20, record_bucket=64)),
+    (2, EXACT, Design(slots=2000, code_bits=8, posting_bucket=20, record_bucket=76)),
+]
+
+
+@query(f"""WITH {U}, {sqltext.sizes()}, {Q}, {sqltext.grid(EVEN)}, {BUILT}, {READS}, {sqltext.levels()}, {sqltext.space()},
+k AS (SELECT design_id, method, avg(reads) FILTER (kind = 'hit') AS hit, avg(reads) FILTER (kind = 'miss') AS miss, avg(candidates) FILTER (kind = 'hit') AS found FROM r GROUP BY ALL)
+SELECT k.design_id, k.method, round(100 * s.space_pages * 1024 / (n_units * mean_bytes), 6) AS space_pct, round(hit, 6) AS index_hit, round(miss, 6) AS index_miss, round(hit + found * mean_bytes / 1024, 6) AS total_hit FROM k JOIN sp s USING (design_id), coll""")
+def head_to_head(spark, sf_dir):
+    """The posting methods measured side by side at about equal space."""
+    archive = Archive.of(spark, sf_dir)
+    grid = measures.grid_of(spark, EVEN)
+    built = {name: hold_too(made) for name, made in measures.structures(archive.units, grid).items()}
+    reads = measures.search_reads(built, asked(archive, spark, sf_dir), grid)
+    of = lambda kind, c: F.avg(F.when(F.col("kind") == kind, F.col(c)))
+    means = reads.groupBy("design_id", "method").agg(of("hit", "reads").alias("hit"), of("miss", "reads").alias("miss"), of("hit", "candidates").alias("found"))
+    n = archive.size
+    return means.join(measures.space(measures.footprint(built, grid), grid).select("design_id", "space_pages"), "design_id").select(
+        "design_id", "method", r6(100 * F.col("space_pages") * 1024 / (n["n_units"] * n["mean_bytes"])).alias("space_pct"), r6("hit").alias("index_hit"), r6("miss").alias("index_miss"), r6(F.col("hit") + F.col("found") * n["mean_bytes"] / 1024).alias("total_hit"),
+    )
+
+
+#: Records with a pointer to the word, and with the word itself at its mean length of eight characters.
+INLINE = [(0, EXACT, Design(slots=2000, record_bucket=76)), (1, EXACT, Design(slots=2000, record_bucket=76, inline_word=8))]
+
+
+@query(f"WITH {U}, {sqltext.grid(INLINE)}, {BUILT}, {sqltext.levels()} SELECT design_id, rcap AS records_a_bucket, n_buckets, bytes FROM lv JOIN grid USING (design_id) WHERE level = 'intermediate'")
+def inline_word_space(spark, sf_dir):
+    """Intermediate level with word pointers against stored words."""
+    grid = measures.grid_of(spark, INLINE)
+    levels = measures.footprint(measures.structures(Archive.of(spark, sf_dir).units, grid), grid).where("level = 'intermediate'")
+    return levels.join(F.broadcast(grid.select("design_id", F.col("rcap").alias("records_a_bucket"))), "design_id").select("design_id", "records_a_bucket", "n_buckets", "bytes")

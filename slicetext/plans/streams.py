@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import functions as F
@@ -13,6 +12,7 @@ from slicetext.plans.archive import Archive
 from slicetext.plans.design import Design
 from slicetext.plans.experiments import ORACLES, QUERIES, U, query
 from slicetext.sources import readers
+from slicetext.sources.shared import shared_folder
 from slicetext.sources.store import Store
 from slicetext.streaming import ingest
 
@@ -28,7 +28,7 @@ def stream_snapshots(spark, sf_dir):
 
     Readers are pinned to a generation while later ones are there already.
     """
-    root = f"{spark.conf.get('spark.checkpoint.dir', None) or tempfile.mkdtemp(prefix='slicetext-stream-')}/stream-{uuid.uuid4().hex}"
+    root = f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     archive = Archive.of(spark, sf_dir)
     store = Store(spark, f"{root}/index", DESIGN)
