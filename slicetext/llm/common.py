@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from slicetext.sources.shared import shared_folder
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -16,12 +16,11 @@ def settle(df: DataFrame) -> DataFrame:
     """``df`` computed once and written to the checkpoint folder that the cluster shares.
 
     Later stages read the written copy, so a lost executor costs a reread and no
-    recomputation. The folder is the session's; one is made only where none is set.
+    recomputation. The folder is the session's; one is made only in a local session without one.
     """
     context = df.sparkSession.sparkContext
     if not context.getCheckpointDir():
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        context.setCheckpointDir(folder or tempfile.mkdtemp(prefix="slicetext-checkpoints-"))
+        context.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint()
 
 
