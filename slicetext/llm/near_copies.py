@@ -1,0 +1,180 @@
+"""Near copies: texts whose sets of word shingles have a Jaccard similarity of ``LEAST`` or more, every pair of them.
+
+Two sets that are this similar share a shingle among the first ``n - ceil(LEAST * n) + 1``
+of each, whichever order all shingles are in, so those are the join key, and nothing is
+left to chance. Shingles that a sample of the rows has often come last in the order,
+which keeps common lines out of the keys; the sample bears on the cost only. Joined rows
+are dropped where sizes, or what is left behind the shared place, can't reach the
+similarity any more, then where bitmaps of the sets' parities already differ too much,
+and the rest is compared set by set: first each with its smallest partner, then what
+that leaves unconnected. All tests are in integers.
+
+Equal sets are one class before anything is joined. Shingles are those of
+:mod:`slicetext.llm.simhash`, as 64-bit hashes.
+
+Defined cases: null and empty texts have the empty set and are copies of each other; a
+text with fewer words than a shingle is one shingle; rows without a key are never near
+copies; a key with several texts stands for all of them; an empty table gives an empty
+result; other columns are not read.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from slicetext.llm.common import components, settle
+
+#: Words of a shingle, and the least similarity as a fraction.
+WIDTH, LEAST = 5, (4, 5)
+#: Rows one of which is sampled, how often a shingle is met there that counts as common, and how many are kept.
+SAMPLED, OFTEN, COMMON = 8, 4, 1 << 18
+#: Least bits of a parity bitmap; it has at least as many as the set has hashes.
+BITS = 64
+
+
+def shingles(text: str | None, width: int = WIDTH, seed: int = 42) -> np.ndarray:
+    """The sorted hashes of the different ``width``-word shingles of a text."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.zeros(0, np.uint64)
+    n = max(1, len(words) - width + 1)
+    parts = map(b" ".join, zip(*(words[i:] for i in range(width)), strict=False)) if n > 1 else [b" ".join(words)]
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.fromiter((digest(s, seed) for s in parts), np.uint64, n))
+
+
+def parity(found: np.ndarray) -> bytes:
+    """A bitmap of whether an odd number of hashes falls on each bit: sets differ at least as much as theirs do.
+
+    Its size is a power of two, and halves laid upon each other are the bitmap of half the size.
+    """
+    bits = max(BITS, 1 << (len(found) - 1).bit_length())
+    odd = np.bincount((found & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
+
+
+def apart(one: bytes, other: bytes) -> int:
+    """Bits in which two bitmaps differ, at the smaller one's size."""
+    x, y = np.frombuffer(one, np.uint8), np.frombuffer(other, np.uint8)
+    size = min(len(x), len(y))
+    x, y = (np.bitwise_xor.reduce(z.reshape(-1, size), axis=0) if len(z) > size else z for z in (x, y))
+    return int(np.bitwise_count(x ^ y).sum())
+
+
+def common(docs: DataFrame, key: str, text: str, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes, in order, of shingles that a sample of the rows has often, and how often."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [shingles(t.as_py(), width) for t in batch.column(0)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *found]).view(np.int64))], ["h"])
+
+    some = docs.where(F.pmod(F.xxhash64(key), F.lit(SAMPLED)) == 0).select(text).mapInArrow(run, "h long")
+    rows = some.groupBy("h").agg(F.count("*").alias("n")).where(F.col("n") >= OFTEN).orderBy(F.desc("n"), "h").limit(COMMON).toPandas()
+    hashes, counts = rows["h"].to_numpy(np.int64).view(np.uint64), rows["n"].to_numpy(np.int64)
+    order = np.argsort(hashes)
+    return hashes[order], counts[order]
+
+
+def sets(docs: DataFrame, width: int, least: tuple[int, int], key: str, text: str) -> DataFrame:
+    """``(k, class, n, lead, parity)``: the set's mark and size, its first shingles, its bitmap."""
+    often, times = common(docs, key, text, width)
+    a, b = least
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = []
+            for value in batch.column(1):
+                found = shingles(value.as_py(), width)
+                n = len(found)
+                rank = np.zeros(n, np.int64)
+                if len(often):
+                    at = np.minimum(np.searchsorted(often, found), len(often) - 1)
+                    rank = np.where(often[at] == found, times[at], 0)
+                lead = found[np.lexsort((found, rank))][: n + 1 - -(-a * n // b) if n else 0]
+                rows.append((xxhash.xxh3_128_digest(found.tobytes()), n, lead.view(np.int64), parity(found)))
+            columns = list(zip(*rows, strict=True)) or [()] * 4
+            kinds = [pa.binary(), pa.int32(), pa.list_(pa.int64()), pa.binary()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *map(pa.array, columns, kinds)], ["k", "class", "n", "lead", "parity"])
+
+    kind = docs.schema[key].dataType.simpleString()
+    return docs.select(F.col(key).alias("k"), F.col(text).alias("t")).mapInArrow(run, f"k {kind}, class binary, n int, lead array<long>, parity binary")
+
+
+def _differing(pairs: DataFrame, least: tuple[int, int]) -> DataFrame:
+    """Pairs ``(u, v)`` whose bitmaps don't rule the similarity out."""
+    a, b = least
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            differ = np.fromiter(map(apart, batch.column("pu").to_pylist(), batch.column("pv").to_pylist()), np.int64, batch.num_rows)
+            total = batch.column("nu").to_numpy().astype(np.int64) + batch.column("nv").to_numpy()
+            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v")], ["u", "v"]).filter(pa.array((a + b) * differ <= (b - a) * total))
+
+    return pairs.mapInArrow(run, pairs.select("u", "v").schema)
+
+
+def links(docs: DataFrame, held: DataFrame, width: int, least: tuple[int, int], key: str, text: str) -> DataFrame:
+    """``(u, v)``: classes whose sets are similar enough, as many pairs of them as connect all that are."""
+    a, b = least
+    ones = settle(held.where("n > 0").dropDuplicates(["class"]))
+    keys = ones.select("class", "n", F.posexplode("lead").alias("i", "h"))
+    other = keys.toDF("class2", "n2", "i2", "h2")
+    sizes = (b * F.least("n", "n2") >= a * F.greatest("n", "n2")) & ((a + b) * F.least(F.col("n") - F.col("i"), F.col("n2") - F.col("i2")) >= a * (F.col("n") + F.col("n2")))
+    near = keys.join(other, (F.col("h") == F.col("h2")) & (F.col("class") < F.col("class2")) & sizes).select("class", "class2").distinct()
+    lots = ones.select("class", "n", "parity")
+    near = near.join(lots.toDF("class", "nu", "pu"), "class").join(lots.toDF("class2", "nv", "pv"), "class2")
+    near = settle(_differing(near.select(F.col("class").alias("u"), F.col("class2").alias("v"), "nu", "nv", "pu", "pv"), least))
+
+    def spell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for low in range(0, batch.num_rows, 256):
+                part = batch.slice(low, 256)
+                found = [shingles(t.as_py(), width).tobytes() for t in part.column(0)]
+                yield pa.RecordBatch.from_arrays([pa.array([xxhash.xxh3_128_digest(s) for s in found], pa.binary()), pa.array(found, pa.binary())], ["class", "set"])
+
+    wanted = near.select(F.explode(F.array("u", "v")).alias("class")).distinct().join(ones.select("class", "k"), "class")
+    texts = docs.join(wanted.select(F.col("k").alias(key)).distinct(), key, "left_semi").select(text)
+    spelled = settle(texts.mapInArrow(spell, "class binary, set binary").dropDuplicates(["class"]))
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            good = []
+            for x, y in zip(batch.column("su"), batch.column("sv"), strict=True):
+                x, y = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
+                shared = len(x) + len(y) - len(np.union1d(x, y))
+                good.append((a + b) * shared >= a * (len(x) + len(y)))
+            yield pa.RecordBatch.from_arrays([batch.column("u"), batch.column("v")], ["u", "v"]).filter(pa.array(good, pa.bool_()))
+
+    def alike(pairs: DataFrame) -> DataFrame:
+        both = pairs.join(spelled.toDF("u", "su"), "u").join(spelled.toDF("v", "sv"), "v").select("u", "v", "su", "sv")
+        return settle(both.mapInArrow(compare, near.schema))
+
+    star = settle(near.groupBy("v").agg(F.min("u").alias("u")).select("u", "v"))
+    good = alike(star)
+    roots = components(good)
+    rest = near.join(star, ["u", "v"], "left_anti").join(roots.toDF("u", "ru"), "u", "left").join(roots.toDF("v", "rv"), "v", "left")
+    return good.unionByName(alike(rest.where(F.coalesce("ru", "u") != F.coalesce("rv", "v")).select("u", "v")))
+
+
+def near_copies(docs: DataFrame, width: int = WIDTH, least: tuple[int, int] = LEAST, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``(key, component_id)`` for rows with a key: the smallest key that near copies reach from each."""
+    docs = docs.where(F.col(key).isNotNull()).select(key, text)
+    held = settle(sets(docs, width, least, key, text))
+    roots = components(links(docs, held, width, least, key, text))
+    named = held.select("k", "class").join(roots.select(F.col("node").alias("class"), "root"), "class", "left").select("k", F.coalesce("root", "class").alias("root"))
+    named = settle(named)
+    return named.join(named.groupBy("root").agg(F.min("k").alias("component_id")), "root").select(F.col("k").alias(key), "component_id")
+
+
+def one_of_each(docs: DataFrame, width: int = WIDTH, least: tuple[int, int] = LEAST, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` with one row of each component: that of the smallest key; rows without a key stay."""
+    found = near_copies(docs, width, least, key, text)
+    chosen = found.where(F.col(key) == F.col("component_id")).select(key).distinct()
+    return docs.join(chosen, key, "left_semi").dropDuplicates([key]).select(docs.columns).unionByName(docs.where(F.col(key).isNull()))

@@ -1,0 +1,63 @@
+import random
+
+import corpus_pipeline
+from slicetext.llm import near_copies
+
+
+def plain(text, width=5):
+    words = (text or "").encode().lower().split()
+    return frozenset(tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))) if words else frozenset()
+
+
+def roots(texts):
+    """The smallest key reached from each, by all pairs."""
+    found, up = {k: plain(t) for k, t in texts.items()}, {k: k for k in texts}
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    names = sorted(found)
+    for i, a in enumerate(names):
+        for b in names[:i]:
+            x, y = found[a], found[b]
+            if x == y or 5 * len(x & y) >= 4 * len(x | y):
+                p, q = find(a), find(b)
+                up[max(p, q)] = min(p, q)
+    return {k: find(k) for k in names}
+
+
+def copies(seed=5):
+    rng, texts = random.Random(seed), {}
+    line = " ".join(f"license{i}" for i in range(30))
+    for _ in range(40):
+        words = [f"w{rng.randrange(3000)}" for _ in range(rng.choice([3, 5, 9, 14, 60, 400]))]
+        for _ in range(rng.randint(1, 5)):
+            now = list(words)
+            for _ in range(rng.randint(0, max(1, len(words) // 40))):
+                now[rng.randrange(len(now))] = f"x{rng.randrange(3000)}"
+            texts[len(texts)] = " ".join(now) + (" " + line if rng.random() < 0.5 else "")
+    return texts
+
+
+def test_all_pairs(spark):
+    texts = copies()
+    frame = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in near_copies.near_copies(frame).collect()}
+    assert got == roots(texts) and len(set(got.values())) < len(texts)
+
+
+def test_stage_drops_copies_of_many_bits(spark, mid):
+    """The stage's rows are one of each group of five-word similarity 0.8 (its fingerprints differ in up to 11 bits)."""
+    docs = spark.read.parquet(f"{mid}/documents.parquet")
+    want = roots({r["doc_id"]: r["text"] for r in docs.collect()})
+    got = corpus_pipeline.near_duplicates(spark, docs, mid)
+    assert got.columns == docs.columns and sorted(r["doc_id"] for r in got.collect()) == sorted(set(want.values()))
+
+
+def test_odd_documents(spark, odd, none):
+    kept = near_copies.one_of_each(odd)
+    assert kept.columns == odd.columns
+    assert sorted((r["doc_id"] or 0) for r in kept.collect()) == [0, 1, 2, 5, 6, 7]
+    assert near_copies.one_of_each(none).count() == 0
