@@ -56,8 +56,10 @@ LETTERS = "A-Za-zªµºÀ-ÖØ-öø-ɏ"
 NUMBERS = "0-9²³¹¼½¾"
 BLANK = "\t-\r\x20\x85\xa0"
 PLAIN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{LETTERS}]+|[{NUMBERS}]|[^{BLANK}{LETTERS}{NUMBERS}]+")
-#: What the shortcut leaves to the tokenizer: other scripts, the dotted capital i, and its special tokens.
-OTHER = re.compile("[^\x00-įı-ɏ]|<\\|(?:start|end)oftext\\|>")
+#: Characters below U+0250 that are still there in lower case; the dotted capital i and some African and Azerbaijani capitals aren't.
+NEAR = "".join(re.escape(chr(c)) for c in range(0x250) if max(chr(c).lower()) < "\u0250")
+#: What the shortcut leaves to the tokenizer: other characters, and its special tokens in any case.
+OTHER = re.compile(f"[^{NEAR}]|(?i:<\\|(?:start|end)oftext\\|>)")
 REMEMBERED, SHORT = 300_000, 48
 #: The character that byte-level vocabularies write for each byte: its own where it is printable, else the next from 256 on.
 PRINTED = [*range(33, 127), *range(161, 173), *range(174, 256)]

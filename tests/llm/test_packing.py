@@ -29,6 +29,14 @@ def test_ids_equal_the_tokenizer():
         assert np.frombuffer(own.packed(t), np.uint32).tolist() == own.tokenizer.encode(t, add_special_tokens=False).ids, t
 
 
+def test_ids_of_capitals_that_leave_the_range():
+    own = packing.words(packing.vocabulary_path())
+    far = [chr(c) for c in range(0x250) if max(chr(c).lower()) > "\u024f"]
+    assert len(far) > 10
+    for t in ["\u018fliyev", "a name like \u018fliyev's", "<|ENDOFTEXT|>", "a<|StartOfText|>b", *far, *(f"x{c}y 1{c}" for c in far)]:
+        assert np.frombuffer(own.packed(t), np.uint32).tolist() == own.tokenizer.encode(t, add_special_tokens=False).ids, t
+
+
 def test_whole_table(spark, small):
     docs = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()}
     rows = packing.op2_genetic_packing(spark, small).collect()
