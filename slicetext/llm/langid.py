@@ -3,7 +3,7 @@
 For every language a piece of a fixed public vocabulary has a probability, and a word
 is produced by any sequence of pieces that spells it. The forward algorithm sums over
 all of them; a text's likelihood is the product over its words, and the posterior with
-the languages' shares of the training rows as prior gives prediction and score. Piece
+the languages' shares of all training rows as prior gives prediction and score. Piece
 probabilities come from expectation-maximisation on the words of the training texts,
 with the same lattice (forward and backward) giving expected counts. The vocabulary
 itself isn't trained.
@@ -14,11 +14,12 @@ end where an automaton finds them, and all words of a batch advance together. Wo
 recur, so their likelihoods are kept, up to a bound.
 
 At most ``MAX_DOCS`` documents of each language are read in training, those of smallest
-hash: a documented bound. All of every text is used, in training and in scoring.
+hash: a documented bound; the prior counts all rows, read or not. All of every text is
+used, in training and in scoring.
 
 Defined cases: null texts and those without a letter are ``und`` with score 0; with no
-training rows every text is; words of any length are scored (scaled so that they don't
-underflow); repeated rows score alike; a null id is kept; extra columns are not read.
+training rows every text is; words of any length are scored whole (scaled, or in
+logarithms, so that they don't underflow); repeated rows score alike; a null id is kept; extra columns are not read.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ from __future__ import annotations
 import re
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from functools import lru_cache
 from itertools import chain
 
@@ -123,6 +124,22 @@ class Lattice:
             np.add.at(ways, self.source[low:high], ways[self.target[low:high]] * chance[low:high])
         return ways
 
+    def forward_log(self, chance: np.ndarray) -> np.ndarray:
+        """``forward`` for one word of any length: logarithms of the sums, from logarithms of chances."""
+        ways = np.full((int(self.last[0]) + 1, chance.shape[1]), -np.inf)
+        ways[0] = 0
+        for low, high in zip(self.cuts, self.cuts[1:], strict=False):
+            ways[self.target[low]] = np.logaddexp.reduce(ways[self.source[low:high]] + chance[low:high], axis=0)
+        return ways
+
+    def backward_log(self, chance: np.ndarray) -> np.ndarray:
+        ways = np.full((int(self.last[0]) + 1, chance.shape[1]), -np.inf)
+        ways[-1] = 0
+        for low, high in reversed(list(zip(self.cuts, self.cuts[1:], strict=False))):
+            source = self.source[low:high]
+            ways[source] = np.logaddexp(ways[source], ways[self.target[low:high]] + chance[low:high])
+        return ways
+
     def scaled(self, table: np.ndarray) -> np.ndarray:
         """Chances of the edges, a power of ``SCALE`` larger for each character."""
         return table[self.piece] * (SCALE ** (self.target - self.source))[:, None]
@@ -140,35 +157,44 @@ def chunks(words: list[str], size: int = NODES) -> Iterator[list[str]]:
         yield held
 
 
-#: Characters of a word that are scored at once; a longer word is that many characters and the rest.
+#: Characters of a word up to which scaled sums stay in range; a longer word is summed by itself, in logarithms.
 SPAN = 160
 
 
-def spans(word: str) -> list[str]:
-    return [word] if len(word) <= SPAN else [word[i : i + SPAN] for i in range(0, len(word), SPAN)]
-
-
 @dataclass
 class Model:
-    """Languages, log priors, and a table of piece chances: ``(pieces + 1, languages)``."""
+    """Languages, log shares of the sample, and a table of piece chances: ``(pieces + 1, languages)``.
+
+    ``shares`` are the log shares of all training rows, which predictions take as prior;
+    they are those of the sample where the model was trained on all rows.
+    """
 
     langs: list[str]
     prior: np.ndarray
     table: np.ndarray
     path: str
+    shares: np.ndarray | None = None
     known: dict[str, int] = field(default_factory=dict, repr=False)
     values: np.ndarray | None = field(default=None, repr=False)
 
+    def __post_init__(self) -> None:
+        if self.shares is None:
+            self.shares = self.prior
+
     def likelihoods(self, words: list[str]) -> np.ndarray:
         """``(words, languages)`` log-likelihoods of whole words, all segmentations summed."""
-        parts = [(i, s) for i, w in enumerate(words) for s in spans(w)]
-        out, at = np.zeros((len(words), len(self.langs))), 0
-        for some in chunks([s for _, s in parts]):
+        out, at = np.zeros((len(words), len(self.langs))), [i for i, w in enumerate(words) if len(w) <= SPAN]
+        done = 0
+        for some in chunks([words[i] for i in at]):
             lattice = Lattice.of(some, self.path)
             ways = np.log(np.maximum(lattice.forward(lattice.scaled(self.table))[lattice.last], 1e-300))
-            ways -= np.log(SCALE) * (lattice.last - lattice.first)[:, None]
-            np.add.at(out, [i for i, _ in parts[at : at + len(some)]], ways)
-            at += len(some)
+            out[at[done : done + len(some)]] = ways - np.log(SCALE) * (lattice.last - lattice.first)[:, None]
+            done += len(some)
+        if len(at) < len(words):
+            logs = np.log(self.table)
+            for i in {*range(len(words))}.difference(at):
+                lattice = Lattice.of([words[i]], self.path)
+                out[i] = lattice.forward_log(logs[lattice.piece])[-1]
         return out
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
@@ -187,7 +213,7 @@ class Model:
                 langs.append(UNKNOWN)
                 scores.append(0.0)
                 continue
-            total = self.prior + values[np.fromiter(map(known.__getitem__, ws), np.int64, len(ws))].sum(axis=0)
+            total = self.shares + values[np.fromiter(map(known.__getitem__, ws), np.int64, len(ws))].sum(axis=0)
             best = int(total.argmax())
             langs.append(self.langs[best])
             scores.append(float(1 / np.exp(total - total[best]).sum()))
@@ -202,12 +228,13 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
     rows = Counter(lang for lang, _ in texts)
     words = [Counter() for _ in langs]
     for lang, text in texts:
-        words[langs.index(lang)].update(s for w in WORD.findall(text.lower()) for s in spans(w))
+        words[langs.index(lang)].update(WORD.findall(text.lower()))
     every = sorted(set().union(*words)) if langs else []
     _, n = automaton(path)
     table = np.full((n + 1, len(langs)), 1 / n)
     table[n] = STRANGE
-    lattices = [(Lattice.of(some, path), np.array([[c[w] for c in words] for w in some], np.float64)) for some in chunks(every)]
+    lattices = [(Lattice.of(some, path), np.array([[c[w] for c in words] for w in some], np.float64)) for some in chunks([w for w in every if len(w) <= SPAN])]
+    long = [(Lattice.of([w], path), np.array([c[w] for c in words], np.float64)) for w in every if len(w) > SPAN]
     for _ in range(rounds if langs else 0):
         counts = np.full((n + 1, len(langs)), PSEUDO)
         for lattice, seen in lattices:
@@ -218,6 +245,13 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
             expected = ahead[lattice.source] * chance * behind[lattice.target] * per[of]
             for j in range(len(langs)):
                 counts[:, j] += np.bincount(lattice.piece, expected[:, j], n + 1)
+        logs = np.log(table) if long else table
+        for lattice, seen in long:
+            chance = logs[lattice.piece]
+            ahead, behind = lattice.forward_log(chance), lattice.backward_log(chance)
+            expected = np.exp(ahead[lattice.source] + chance + behind[lattice.target] - ahead[-1]) * seen
+            for j in range(len(langs)):
+                counts[:, j] += np.bincount(lattice.piece, expected[:, j], n + 1)
         table = counts / counts[:n].sum(axis=0)
         table[n] = STRANGE
     prior = np.log(np.array([rows[lang] for lang in langs], np.float64) / max(1, sum(rows.values()))) if langs else np.zeros(0)
@@ -226,15 +260,21 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
 
 def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str = "text", lang: str = "lang", max_docs: int = MAX_DOCS) -> Model:
     """A model of at most ``max_docs`` documents of each language that have a text."""
-    named = docs.select(F.col(key).alias("k"), F.col(lang).alias("g")).where("k is not null and g is not null")
+    named = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("k is not null and g is not null")
     named = named.withColumn("h", F.xxhash64("k")).withColumn("part", F.shiftrightunsigned("h", 64 - PART_BITS))
     before = F.sum("n").over(Window.partitionBy("g").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
-    parts = named.groupBy("g", "part").agg(F.count("*").alias("n")).withColumn("before", before)  # at most 2 ** PART_BITS rows a language
+    named = named.withColumn("taught", F.col("t").isNotNull())
+    sizes = named.groupBy("g", "part").agg(F.count("*").alias("n"), F.count_if("taught").alias("rows"))
+    named = named.drop("t", "taught")
+    parts = sizes.withColumn("before", before)  # at most 2 ** PART_BITS rows a language
     parts = parts.where(F.coalesce("before", F.lit(0)) < max_docs).select("g", "part")
     order = Window.partitionBy("g").orderBy("part", "h", "k")
     chosen = named.join(F.broadcast(parts), ["g", "part"]).withColumn("n", F.row_number().over(order)).where(F.col("n") <= max_docs).select("k", "g").distinct()
     rows = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(chosen), ["k", "g"]).select("g", "t", "k").collect()
-    return train([(r["g"], r["t"]) for r in sorted(rows, key=lambda r: (r["k"], r["g"], r["t"]))], path or vocabulary_path())
+    model = train([(r["g"], r["t"]) for r in sorted(rows, key=lambda r: (r["k"], r["g"], r["t"]))], path or vocabulary_path())
+    of = {r["g"]: r["n"] for r in sizes.groupBy("g").agg(F.sum("rows").alias("n")).collect()}  # a row a language
+    known = np.array([of[g] for g in model.langs], np.float64)
+    return replace(model, shares=np.log(known / max(1.0, known.sum())))
 
 
 def predict(docs: DataFrame, model: Model, text: str = "text", into: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
@@ -258,7 +298,7 @@ _kept: dict[str, tuple[bytes, Model]] = {}
 
 def _own(model: Model) -> Model:
     """The worker's copy of a model, with the words it has met in earlier tasks."""
-    mark = model.table.tobytes()
+    mark = model.table.tobytes() + model.shares.tobytes()
     if "model" not in _kept or _kept["model"][0] != mark:
         _kept["model"] = (mark, model)
     return _kept["model"][1]

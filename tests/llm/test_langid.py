@@ -50,3 +50,39 @@ def test_odd_documents(spark, odd, none):
 def test_sample_is_bounded_and_by_hash(spark, docs):
     few = langid.fit(docs, max_docs=3)
     assert np.isclose(np.exp(few.prior).max(), 0.25)  # three documents of each of four languages
+
+
+def test_prior_counts_all_rows(spark, docs):
+    few = langid.fit(docs, max_docs=3)
+    rows = {r["lang"]: r["count"] for r in docs.where("lang is not null and text is not null and doc_id is not null").groupBy("lang").count().collect()}
+    want = np.array([rows[g] for g in few.langs]) / sum(rows.values())
+    assert want.max() > 0.5
+    neutral = langid.Model(few.langs, few.prior, np.ones_like(few.table), few.path, few.shares)
+    langs, scores = neutral.predict(["a"])
+    assert langs == [few.langs[want.argmax()]] and math.isclose(scores[0], want.max())
+
+
+def test_long_words_are_summed_whole():
+    path = langid.vocabulary_path()
+    word = ("thinkingdenken" * 30)[: 2 * langid.SPAN + 7]
+    model = langid.train([("en", "the thing that they think " + word), ("de", "das ding das sie denken ß")], path)
+    auto, n = langid.automaton(path)
+    for w in (word, word + "☃ß" * 9):
+        for j in range(2):
+            chance = {name: model.table[v // langid.LONGEST, j] for name, v in auto.items()}
+            said, logs = langid.MARK + w, [0.0]
+            for end in range(1, len(said) + 1):
+                terms = [logs[start] + math.log(chance[said[start:end]]) for start in range(max(0, end - 40), end) if said[start:end] in chance]
+                if said[end - 1] not in chance:
+                    terms.append(logs[end - 1] + math.log(langid.STRANGE))
+                logs.append(np.logaddexp.reduce(terms))
+            assert math.isclose(model.likelihoods([w, "the"])[0, j], logs[-1], rel_tol=1e-9)
+    assert np.allclose(model.table[:n].sum(axis=0), 1)
+
+
+def test_long_words_teach_whole(monkeypatch):
+    path, word = langid.vocabulary_path(), "thinkingdenken" * 5
+    rows = [("en", f"the thing {word} {word}"), ("de", "das ding")]
+    whole = langid.train(rows, path).table
+    monkeypatch.setattr(langid, "SPAN", 20)
+    assert np.allclose(langid.train(rows, path).table, whole)
