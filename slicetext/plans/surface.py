@@ -208,7 +208,16 @@ def outer_join_labels(spark, sf_dir):
 @query(f"WITH {U}, t AS (SELECT unit_id, word FROM vw), c AS (SELECT t.unit_id, t.word, (SELECT count(*) FROM unit u, (SELECT unnest(u.words) AS x) WHERE u.unit_id = t.unit_id AND x = t.word) AS tf FROM t WHERE t.unit_id % 1048576 = 0) SELECT unit_id, word, tf FROM c WHERE tf >= 3")
 def repeated_words_map(spark, sf_dir):
     """Words that a document's first block has three times or more, through a map of counts inside the row."""
-    units = Archive.of(spark, sf_dir).units.where("block_no = 0")
+    return _repeated(Archive.of(spark, sf_dir).units.where("block_no = 0"))
+
+
+@query(f"WITH {U}, c AS (SELECT unit_id, word, count(*) AS tf FROM (SELECT unit_id, unnest(words) AS word FROM unit) GROUP BY ALL) SELECT unit_id, word, tf FROM c WHERE tf >= 3 AND word NOT IN (SELECT word FROM stop)")
+def repeated_words_all_blocks(spark, sf_dir):
+    """Words that any block has three times or more: ``repeated_words_map`` for whole documents."""
+    return _repeated(Archive.of(spark, sf_dir).units)
+
+
+def _repeated(units):
     counts = F.map_from_entries(F.transform("vocab", lambda w: F.struct(w, F.size(F.filter("words", lambda x: x == w)).cast("long"))))
     return units.select("unit_id", F.explode(F.map_filter(counts, lambda _, n: n >= 3)).alias("word", "tf"))
 
