@@ -161,7 +161,17 @@ def row_sig_weight(spark, sf_dir):
 def row_sig_candidates(spark, sf_dir):
     """Fifty words there and fifty not, by a scan of row signatures."""
     archive = Archive.of(spark, sf_dir)
-    queries = asked(archive, spark, sf_dir).where(F.pmod("query_id", F.lit(1000)) < FEW)
+    return _by_rows(archive, asked(archive, spark, sf_dir).where(F.pmod("query_id", F.lit(1000)) < FEW))
+
+
+@query(f"WITH {U}, {Q}, {SLICED}")
+def row_sig_candidates_all(spark, sf_dir):
+    """``row_sig_candidates`` for the whole query set: a thousand words there and a thousand not."""
+    archive = Archive.of(spark, sf_dir)
+    return _by_rows(archive, asked(archive, spark, sf_dir))
+
+
+def _by_rows(archive: Archive, queries: DataFrame) -> DataFrame:
     rows = signatures.row_signatures(archive.units, SIGNED)
     return _answers(signatures.row_search(rows, queries, SIGNED), baselines.scan(archive.units, queries), queries)
 

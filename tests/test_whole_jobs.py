@@ -14,3 +14,9 @@ def test_repeated_words_of_later_blocks(spark, small):
     archive = Archive.of(spark, small)
     want = {(r["unit_id"], w, r["words"].count(w)) for r in archive.units.select("unit_id", "words", "vocab").collect() for w in r["vocab"] if r["words"].count(w) >= 3}
     assert {tuple(r) for r in found} == want and len(found) == len(want) > len(first)
+
+
+def test_rows_are_asked_all_words(spark, small):
+    found = {r["query_id"]: r for r in entry.queries()["row_sig_candidates_all"](spark, small).collect()}
+    slices = {r["query_id"]: r for r in entry.queries()["slice_search"](spark, small).collect()}
+    assert len(found) == 2000 and found == slices
