@@ -147,10 +147,22 @@ def anti_join_false_drops(spark, sf_dir):
 SELECT b AS byte, unit_id FROM (SELECT unnest(range(0, 100000, 997)) AS b) p JOIN o ON b >= byte_off AND b < byte_off + n""")
 def range_join_bytes(spark, sf_dir):
     """Which unit holds a byte of the text file: an equi-join on pages with the range as residue."""
+    return _holding(text.text_file(Archive.of(spark, sf_dir).split), F.broadcast(spark.range(0, 100_000, 997)))
+
+
+@query(f"""WITH {U}, l AS (SELECT unit_id, CAST(strlen(array_to_string(words, ' ')) + 1 AS BIGINT) AS n FROM unit), o AS (SELECT unit_id, CAST(sum(n) OVER (ORDER BY unit_id) - n AS BIGINT) AS byte_off, n FROM l)
+SELECT b AS byte, unit_id FROM (SELECT unnest(range(0, t, 997)) AS b FROM (SELECT CAST(sum(n) AS BIGINT) AS t FROM l)) p JOIN o ON b >= byte_off AND b < byte_off + n""")
+def range_join_whole_file(spark, sf_dir):
+    """``range_join_bytes`` for addresses over the whole text file, so both sides grow with it."""
     placed = text.text_file(Archive.of(spark, sf_dir).split)
+    total = placed.agg(F.coalesce(F.sum("byte_len"), F.lit(0)).alias("n")).first()["n"]
+    return _holding(placed, spark.range(0, total, 997))
+
+
+def _holding(placed, addresses):
     paged = placed.select("unit_id", "byte_off", "byte_len", F.explode(F.sequence("page_first", F.col("page_first") + F.col("n_pages") - 1)).alias("page"))
-    bytes_ = spark.range(0, 100_000, 997).select(F.col("id").alias("byte"), F.floor(F.col("id") / text.PAGE).alias("page"))
-    return paged.join(F.broadcast(bytes_), "page").where((F.col("byte") >= F.col("byte_off")) & (F.col("byte") < F.col("byte_off") + F.col("byte_len"))).select("byte", "unit_id")
+    bytes_ = addresses.select(F.col("id").alias("byte"), F.floor(F.col("id") / text.PAGE).alias("page"))
+    return paged.join(bytes_, "page").where((F.col("byte") >= F.col("byte_off")) & (F.col("byte") < F.col("byte_off") + F.col("byte_len"))).select("byte", "unit_id")
 
 
 @query("""WITH o AS (SELECT o_custkey, o_orderkey, o_orderdate FROM orders), r AS (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS n FROM o)

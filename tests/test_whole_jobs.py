@@ -20,3 +20,10 @@ def test_rows_are_asked_all_words(spark, small):
     found = {r["query_id"]: r for r in entry.queries()["row_sig_candidates_all"](spark, small).collect()}
     slices = {r["query_id"]: r for r in entry.queries()["slice_search"](spark, small).collect()}
     assert len(found) == 2000 and found == slices
+
+
+def test_addresses_of_the_whole_file(spark, small):
+    placed = text.text_file(Archive.of(spark, small).split)
+    total = placed.agg(F.sum("byte_len")).first()[0]
+    found = entry.queries()["range_join_whole_file"](spark, small).collect()
+    assert sorted(r["byte"] for r in found) == list(range(0, total, 997)) and total > 100_000
