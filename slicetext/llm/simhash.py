@@ -8,11 +8,16 @@ places, some segment starts a chain whose first ``l`` segments differ in at most
 are equal, so they are the join key (two of five segments, 25 or 26 bits, at ``t`` =
 2); the rest of the chain is checked on the joined rows before the full distance.
 
-Equal fingerprints are one class before anything is joined. A bucket of the join with
-more than ``DENSE`` classes isn't joined with itself: its members are looked up by all
-fingerprints at distance one (and their own), since two of them lie within distance
-two exactly if they share such a neighbour. That is 65 rows a member and no link is
-lost; it needs ``max_bits`` = 2, and other values join all buckets.
+Equal fingerprints are one class before anything is joined. Where more than ``DENSE``
+classes share a key, longer chains take over: the segments after the leading ones whose
+budget is one bit in all may leave at most one of them unequal, so each choice of that
+one gives a key of more bits (38 or 39 at ``t`` = 2), and pairs missing from all of
+those aren't near. Unrelated texts no longer meet there, however many there are. What is
+still crowded is a ball of truly near fingerprints, whose links aren't listed pair by
+pair: its members are looked up by all fingerprints at distance one (and their own),
+since two of them lie within distance two exactly if they share such a neighbour, and
+each is linked to the least that shares one with it. Components are the same either way
+(tested at several ``dense``); other ``max_bits`` than 2 list the pairs of such a ball.
 
 Defined cases: a null or empty text has fingerprint zero and links like any other; a
 text with fewer words than a shingle is one shingle; repeated rows are members of the
@@ -82,36 +87,52 @@ def _signed(mask: int) -> Column:
     return F.lit(mask - (1 << 64) if mask >> 63 else mask).cast("long")
 
 
-def links(classes: DataFrame, max_bits: int = 2, m: int = 5, dense: int = DENSE) -> DataFrame:
-    """``(u, v)``: pairs of different fingerprints of ``classes(fp)`` whose union of links is complete."""
+def links(classes: DataFrame, max_bits: int = 2, m: int = 5, dense: int = DENSE, by: tuple[str, ...] = ()) -> DataFrame:
+    """``(*by, u, v)``: pairs of different fingerprints of ``classes(*by, fp)`` whose union of links is complete.
+
+    Rows that differ in ``by`` aren't linked.
+    """
     masks = segments(m)
-    lead = max(n for n in range(1, m + 1) if n * max_bits // m == 0) if max_bits < m else 0
+    budget = [n * max_bits // m for n in range(m + 1)]
+    lead = max(n for n in range(m + 1) if budget[n] == 0)
     if not lead:
         raise ValueError("more segments than differing bits are needed")
-    chain = lambda i, n: sum(masks[(i + j) % m] for j in range(n))
-    keys = classes.select("fp", F.explode(F.array(*(F.struct(F.lit(i).alias("i"), F.col("fp").bitwiseAND(_signed(chain(i, lead))).alias("part")) for i in range(m)))).alias("x")).select("fp", "x.*")
-    shared = keys.groupBy("i", "part").agg(F.count("*").alias("n")).where("n > 1")
-    held = settle(keys.join(shared, ["i", "part"]))
-
-    crowded = F.col("n") > dense if max_bits == 2 else F.lit(False)
-    sparse = held.where(~crowded)
-    pairs = sparse.join(sparse.select("i", "part", F.col("fp").alias("other")), ["i", "part"]).where("fp < other")
+    loose = [n for n in range(lead, m) if budget[n + 1] == 1]  # after the leading segments; one bit in all may differ there
+    mask = lambda i, numbers: _signed(sum(masks[(i + n) % m] for n in numbers))
+    place = ["i", "j", "part"]
+
+    def shared(keys: DataFrame) -> DataFrame:
+        """``keys`` of more than one class, with how many those are."""
+        sizes = keys.groupBy(*by, *place).agg(F.count("*").alias("n")).where("n > 1")
+        return settle(keys.join(sizes, [*by, *place]))
+
+    def keyed(i: int, j: int, numbers: list[int]) -> Column:
+        return F.struct(F.lit(i).alias("i"), F.lit(j).alias("j"), F.col("fp").bitwiseAND(mask(i, numbers)).alias("part"))
+
+    leading = [*range(lead)]
+    first = shared(classes.select(*by, "fp", F.explode(F.array(*(keyed(i, 0, leading) for i in range(m)))).alias("x")).select(*by, "fp", "x.*"))
+    longer = F.array(*(F.array(*(keyed(i, j + 1, [*leading, *(n for n in loose if n != out)]) for j, out in enumerate(loose or [m]))) for i in range(m)))
+    crowded = first.where(F.col("n") > dense).select(*by, "fp", F.explode(F.element_at(longer, F.col("i") + 1)).alias("x")).select(*by, "fp", "x.*")
+    second = shared(crowded)
+
+    ball = F.col("n") > dense if max_bits == 2 else F.lit(False)
+    few = first.where(F.col("n") <= dense).unionByName(second.where(~ball)).drop("n")
     apart = F.col("fp").bitwiseXOR(F.col("other"))
-    budgets = F.coalesce(*(F.when(F.col("i") == i, F.array(*(F.bit_count(apart.bitwiseAND(_signed(chain(i, n)))) <= n * max_bits // m for n in range(lead + 1, m)))) for i in range(m)))
-    near = pairs.where(F.forall(budgets, lambda ok: ok) & (F.bit_count(apart) <= max_bits)).select(F.col("fp").alias("u"), F.col("other").alias("v"))
+    fits = F.coalesce(*(F.when(F.col("i") == i, F.array(*(F.bit_count(apart.bitwiseAND(mask(i, range(n)))) <= budget[n] for n in range(lead + 1, m)))) for i in range(m)))
+    near = few.join(few.withColumnRenamed("fp", "other"), [*by, *place]).where((F.col("fp") < F.col("other")) & F.forall(fits, lambda ok: ok) & (F.bit_count(apart) <= max_bits))
 
     around = F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(_signed(1 << b)) for b in range(64)))
-    probes = held.where(crowded).select("fp").distinct().select("fp", F.explode(around).alias("at"))
-    least = F.min("fp").over(Window.partitionBy("at"))
-    starred = probes.select(F.col("fp").alias("u"), least.alias("v")).where("u <> v")
-    return near.unionByName(starred)
+    probes = second.where(ball).select(*by, "fp").distinct().select(*by, "fp", F.explode(around).alias("at"))
+    least = F.min("fp").over(Window.partitionBy(*by, "at"))  # at most 65 rows share one
+    starred = probes.select(*by, F.col("fp").alias("u"), least.alias("v")).where("u <> v")
+    return near.select(*by, F.col("fp").alias("u"), F.col("other").alias("v")).unionByName(starred)
 
 
-def near_duplicates(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str = "doc_id", text: str = "text", dense: int = DENSE) -> DataFrame:
+def near_duplicates(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str = "doc_id", text: str = "text", dense: int = DENSE, m: int = 5) -> DataFrame:
     """``(key, fp, component_id)``: the smallest key that links reach from each row."""
     prints = settle(fingerprints(docs, width, key, text))
     classes = prints.groupBy("fp").agg(F.min(key).alias("least"))
-    roots = components(links(classes.select("fp"), max_bits, dense=dense))
+    roots = components(links(classes.select("fp"), max_bits, m, dense))
     rooted = settle(classes.join(roots.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")))
     named = rooted.join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("fp", "component_id")
     return prints.join(named, "fp").select(key, "fp", "component_id")
@@ -120,10 +141,3 @@ def near_duplicates(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str
 def op6_simhash_components(spark, sf_dir: str) -> DataFrame:
     found = near_duplicates(spread(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-def one_of_each(docs: DataFrame, max_bits: int = 2, width: int = 3, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest key; rows without a key stay."""
-    found = near_duplicates(docs.select(key, text), max_bits, width, key, text)
-    chosen = found.where(F.col(key) == F.col("component_id")).select(key).distinct()
-    return docs.join(chosen, key, "left_semi").dropDuplicates([key]).select(docs.columns).unionByName(docs.where(F.col(key).isNull()))

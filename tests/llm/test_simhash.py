@@ -58,12 +58,29 @@ def test_links_are_complete(spark):
     for dense in (4, 64, 10**6):
         got = {r["node"]: r["root"] for r in components(simhash.links(frame, dense=dense)).collect()}
         assert {p: got.get(p, p) for p in prints} == want
-    three = simhash.links(frame, max_bits=3, m=7)
+    two = frame.crossJoin(spark.createDataFrame([(0,), (1,)], "seed int")).where("seed = 0 or fp % 2 = 0")
+    apart = simhash.links(two, dense=8, by=("seed",)).collect()
+    assert {tuple(sorted((r["u"], r["v"]))) for r in apart if r["seed"]} <= {tuple(sorted((r["u"], r["v"]))) for r in apart if not r["seed"]} | {(a, b) for a in prints for b in prints if not a % 2 and not b % 2}
+    assert {r["node"]: r["root"] for r in components(spark.createDataFrame([(r["u"], r["v"]) for r in apart if not r["seed"]], "u long, v long")).collect()} == {p: r for p, r in want.items() if list(want.values()).count(r) > 1}
+    three = simhash.links(frame, max_bits=3, m=7, dense=16)
     want = roots([(a, b) for i, a in enumerate(prints) for b in prints[:i] if bin((a ^ b) & (1 << 64) - 1).count("1") <= 3], prints)
     got = {r["node"]: r["root"] for r in components(three).collect()}
     assert {p: got.get(p, p) for p in prints} == want
 
 
+def test_crowded_keys_of_unrelated_texts(spark):
+    """Fingerprints that share their leading segments but little else meet in longer chains only, with every link found."""
+    random.seed(11)
+    same = random.getrandbits(26)
+    prints = [same | random.getrandbits(38) << 26 for _ in range(400)]
+    prints += [p ^ 1 << 30 ^ 1 << random.randrange(40, 64) for p in prints[:50]]
+    prints = sorted({signed(p) for p in prints})
+    want = {(a, b) for b in prints for a in prints if a < b and bin((a ^ b) & (1 << 64) - 1).count("1") <= 2}
+    frame = spark.createDataFrame([(p,) for p in prints], "fp long")
+    got = {(r["u"], r["v"]) for r in simhash.links(frame, dense=8).collect()}
+    assert got == want and len(want) >= 50
+
+
 def test_components_of_long_chains(spark):
     edges = [(i, i + 1) for i in range(300)] + [(1000, 1000 + i) for i in range(1, 50)] + [(7, 7)]
     random.shuffle(edges)
@@ -85,7 +102,4 @@ def test_odd_documents(spark, odd, none):
     got = simhash.near_duplicates(odd).collect()
     assert len(got) == odd.count()
     assert {r["component_id"] for r in got if r["doc_id"] in (2, 3, 4)} == {2} and {r["component_id"] for r in got if r["doc_id"] in (7, 8)} == {7}
-    kept = simhash.one_of_each(odd)
-    assert kept.columns == odd.columns
-    assert sorted((r["doc_id"] or 0) for r in kept.collect()) == [0, 1, 2, 5, 6, 7]
-    assert simhash.near_duplicates(none).count() == 0 and simhash.one_of_each(none).count() == 0
+    assert simhash.near_duplicates(none).count() == 0
