@@ -36,11 +36,37 @@ def test_odd_pages(spark):
     assert html_text.extracted(pages.limit(0)).count() == 0
 
 
-def test_tree_fits_its_table():
+def used(node):
+    return set() if isinstance(node, bool) else {html_text.FEATURES[node[0]]} | used(node[2]) | used(node[3])
+
+
+def test_tree_fits_its_table_by_neighbours():
     right = total = 0
-    for page in html_text.LABELLED:
+    for page in html_text.labelled():
         found = html_text.blocks(page)
         for block, row in zip(found, html_text.features(found)):
-            right += html_text.decide(html_text.tree(), row) == block.wanted
+            right += html_text.decide(html_text.tree(), row) == block.around.wanted
             total += 1
-    assert right / total > 0.9 and total > 80
+    assert right / total > 0.95 and total > 1000
+    assert {"words", "linked"} <= used(html_text.tree()) and len(used(html_text.tree()) & {"words before", "linked before", "words after", "linked after"}) >= 2
+
+
+def test_names_that_mislead_or_are_unknown():
+    say = "The committee met on a late afternoon to talk about how the old bridge could be kept open for people who walk"
+    menu, foot = "<div><a href=a>Home</a> <a href=b>News of today</a> <a href=c>About</a></div>", "<div><a href=r>Privacy</a> <a href=t>Terms</a></div>"
+    for wrapper in ("div", "div class='no-sidebar'", "div class='main-container has-sidebar'", "div class='story-tags-test'", "div class=x81", "section", "td", "article"):
+        page = f"{menu}<{wrapper}><h1>A title of some words</h1><p>{say}.</p><p>Terse.</p><p>{say} again.</p></{wrapper.split()[0]}>{foot}"
+        assert html_text.main_text(page) == f"A title of some words\n{say}.\nTerse.\n{say} again.", wrapper
+    page = f"<div class=sidebar-wrap><main><h1>Title</h1><p>{say}</p><div class=ad-slot>{say}</div><p><a href=x>This is mostly a link</a> ok</p></main></div>"
+    assert html_text.main_text(page) == f"Title\n{say}\nThis is mostly a link ok"
+    assert html_text.main_text("<p>Terse.</p>") == "Terse."
+
+
+def test_broken_quotes_and_depth():
+    assert html_text.main_text('<article><p>Hello <a href="x>link world</p><p>Second one.</p></article>') == "Hello link world\nSecond one."
+    import time
+
+    for page in ("<div>" * 50_000 + "x" + "</p>" * 50_000, '<a "' * 100_000, "<b><a>" * 50_000 + "</b></a>" * 50_000, "<p \"" * 50_000 + "<p '" * 50_000, "<!--" * 50_000, "<x y=" * 50_000):
+        began = time.time()
+        html_text.main_text(page)
+        assert time.time() - began < 1.5
