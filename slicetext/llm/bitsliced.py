@@ -8,22 +8,26 @@ all sums are positive and differ from the score by a constant of the query. The
 rows are then selected from the most significant slice downward: rows with the bit set
 are in if they are at most ``k``, else the rest drops out. Rows still tied at the end
 are the boundary; their scores are equal and the smaller ids win. The selected rows'
-scores are computed again as plain integer inner products.
+scores are read off the sums in whole numbers, so no vectors are kept beside the slices.
 
-Rows are dealt to blocks of about ``BLOCK`` and queries to chunks of ``CHUNK``; every
-(block, group of chunks) is a task that returns ``k`` rows a query, of which the best
-``k`` are taken. A block goes to as many tasks as there are groups of chunks and a
-chunk to as many as there are blocks; nothing is gathered on the driver.
+Rows are dealt to blocks of about ``BLOCK``, whose index (slices and ids) is built once
+and written to the shared folder, and queries to chunks of ``CHUNK``; every (block, group
+of chunks) is a task that returns ``k`` rows a query, of which the best ``k`` are taken.
+A block's index goes to as many tasks as there are groups of chunks and a chunk to as
+many as there are blocks; nothing is gathered on the driver.
 
 Defined cases: vectors that are null, or hold a null or non-finite component, take no
-part, nor do those with a component of magnitude ``LIMIT`` or more, whose products
-would leave 64 bits; vectors of unequal length aren't compared; a row with the query's
-id is the query's own; other repeated rows are candidates each; a null id takes no
-part; fewer candidates than ``k`` are all returned; extra columns are not read.
+part; all others do, however large: numbers beyond 64 bits are handled as whole numbers
+of any size, ranks follow the exact scores, and a score outside of 64 bits is given as
+the nearest number inside (ranked by its true value). Vectors of unequal length aren't
+compared; a row with the query's id is the query's own; other repeated rows are
+candidates each; a null id takes no part; fewer candidates than ``k`` are all returned;
+extra columns are not read.
 """
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 from math import ceil
 
@@ -36,9 +40,21 @@ from slicetext.llm.common import settle
 
 BLOCK, CHUNK, GROUP = 8192, 64, 8
 SCALE = 256
-LIMIT = 2**24
 #: Queries: the ids that this divides.
 QUERY_STEP = 50
+#: Quantised components below this fit machine integers, with room for their differences.
+NARROW = 2.0**60
+LOW, HIGH = -(2**63), 2**63 - 1
+
+
+def whole(values: np.ndarray, scale: int = SCALE) -> np.ndarray:
+    """``floor(scale * x)`` of doubles as 64-bit integers, or as Python's where one needs more."""
+    with np.errstate(over="ignore"):
+        scaled = np.floor(values * scale)
+    if not scaled.size or np.abs(scaled).max() < NARROW:
+        return scaled.astype(np.int64)
+    exact = [int(s) if abs(s) < NARROW else int(x) * scale for x, s in zip(values.ravel().tolist(), scaled.ravel().tolist(), strict=True)]
+    return np.array(exact, object).reshape(values.shape)
 
 
 class SlicedBlock:
@@ -46,27 +62,35 @@ class SlicedBlock:
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray):
         order = np.argsort(ids, kind="stable")
-        self.ids, self.vectors = ids[order], vectors[order].astype(np.int64)
-        n, self.low = len(ids), self.vectors.min(axis=0)
-        above = self.vectors - self.low
+        self.ids, vectors = ids[order], vectors[order]
+        n = len(ids)
+        self.low = [int(x) for x in vectors.min(axis=0)]
+        above = vectors - vectors.min(axis=0)
         self.digits = [int(x).bit_length() for x in above.max(axis=0)]
         self.words = ceil(n / 64)
-        maps = [(above[:, d] >> b) & 1 for d, width in enumerate(self.digits) for b in range(width)]
-        bits = np.zeros((len(maps), self.words * 64), np.uint8)
-        if maps:
-            bits[:, :n] = np.array(maps, np.uint8)
-        plain = np.packbits(bits, axis=1, bitorder="little").reshape(len(maps) * self.words, 8).view(np.uint64).reshape(len(maps), self.words)
+        plain = np.zeros((sum(self.digits), self.words * 8), np.uint8)
+        at, size = 0, ceil(n / 8)
+        for d, width in enumerate(self.digits):
+            column = above[:, d].copy()
+            for b in range(width):
+                plain[at + b, :size] = np.packbits(((column >> b) & 1).astype(np.uint8), bitorder="little")
+            at += width
+        self.plain = plain.view(np.uint64).reshape(sum(self.digits), self.words)
+
+    def ready(self) -> SlicedBlock:
+        """With the complements, which aren't stored."""
         self.first = np.cumsum([0, *self.digits])
-        self.slices = np.concatenate([plain, ~plain])
+        self.slices = np.concatenate([self.plain, ~self.plain])
         valid = np.zeros(self.words * 64, np.uint8)
-        valid[:n] = 1
+        valid[: len(self.ids)] = 1
         self.valid = np.packbits(valid, bitorder="little").view(np.uint64)
+        return self
 
-    def sums(self, query: np.ndarray) -> list[np.ndarray]:
+    def sums(self, query: list[int]) -> list[np.ndarray]:
         """Bitmaps of the scores plus the query's constant, least significant first."""
         total = len(self.slices) // 2
         columns: list[list[int]] = []
-        for d, value in enumerate(query.tolist()):
+        for d, value in enumerate(query):
             base = int(self.first[d]) + (total if value < 0 else 0)
             size, j = abs(value), 0
             while size:
@@ -96,14 +120,15 @@ class SlicedBlock:
             at += 1
         return out
 
-    def top(self, own: int, query: np.ndarray, k: int) -> np.ndarray:
-        """Places of the ``k`` best rows other than those whose id is ``own``."""
-        low, high = np.searchsorted(self.ids, [own, own + 1])
+    def top(self, own: int, query: list[int], k: int) -> tuple[np.ndarray, list[int]]:
+        """Places and scores of the ``k`` best rows other than those whose id is ``own``."""
+        low, high = np.searchsorted(self.ids, own, "left"), np.searchsorted(self.ids, own, "right")
         tied = self.valid.copy()
         for at in range(low, high):
             tied[at >> 6] &= ~np.uint64(1 << (at & 63))
         sure = np.zeros(self.words, np.uint64)
-        for digit in reversed(self.sums(query)):
+        sums = self.sums(query)
+        for digit in reversed(sums):
             more = sure | (tied & digit)
             held = int(np.bitwise_count(more).sum())
             if held > k:
@@ -113,8 +138,15 @@ class SlicedBlock:
                 if held == k:
                     tied[:] = 0
                     break
-        certain, boundary = places(sure), places(tied)
-        return np.concatenate([certain, boundary[: k - len(certain)]])
+        certain = places(sure)
+        at = np.concatenate([certain, places(tied)[: k - len(certain)]])
+        constant = sum(q * low if q >= 0 else q * (low + (1 << width) - 1) for q, low, width in zip(query, self.low, self.digits, strict=True))
+        scores = [constant] * len(at)
+        word, bit = at >> 6, (at & 63).astype(np.uint64)
+        for j, digit in enumerate(sums):
+            for i in np.flatnonzero((digit[word] >> bit) & np.uint64(1)).tolist():
+                scores[i] += 1 << j
+        return at, scores
 
 
 def places(bitmap: np.ndarray) -> np.ndarray:
@@ -125,49 +157,63 @@ def places(bitmap: np.ndarray) -> np.ndarray:
     return words[row] * 64 + bit
 
 
-def quantised(vectors: DataFrame, key: str, vector: str, scale: int = SCALE) -> DataFrame:
-    """``(id, v, dims)``: rows that take part, components as ``floor(scale * x)``."""
+def ordered(score: int) -> bytes | None:
+    """Bytes that sort as scores beyond 64 bits do; none for the others."""
+    if LOW <= score <= HIGH:
+        return None
+    size = (abs(score).bit_length() + 7) // 8
+    raw = size.to_bytes(4) + abs(score).to_bytes(size)
+    return raw if score > 0 else bytes(255 - b for b in raw)
+
+
+def usable(vectors: DataFrame, key: str, vector: str) -> DataFrame:
+    """``(id, x, dims)``: rows that take part, as doubles."""
     doubles = vectors.select(F.col(key).alias("id"), F.col(vector).cast("array<double>").alias("x")).where("id is not null and x is not null")
-    usable = F.forall("x", lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < LIMIT / scale))
-    return doubles.where(usable).select("id", F.transform("x", lambda c: F.floor(c * scale).cast("int")).alias("v"), F.size("x").alias("dims"))
+    finite = F.forall("x", lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < float("inf")))
+    return doubles.where(finite).select("id", "x", F.size("x").alias("dims"))
 
 
 def top_k(vectors: DataFrame, k: int = 5, step: int = QUERY_STEP, key: str = "vec_id", vector: str = "embedding", block: int = BLOCK, chunk: int = CHUNK, group: int = GROUP) -> DataFrame:
     """``(query_id, rank, key, score)``: the best rows for each row whose id ``step`` divides."""
-    rows = quantised(vectors, key, vector)
+    rows = usable(vectors, key, vector)
     n, asked = rows.agg(F.count("*"), F.count(F.when(F.pmod("id", F.lit(step)) == 0, 1))).first()
     n_blocks, n_chunks = max(1, ceil(n / block)), max(1, ceil(asked / chunk))
     n_groups = ceil(n_chunks / group)
 
-    def stack(pdf: pd.DataFrame) -> pd.DataFrame:
-        values = np.stack(pdf["v"].to_numpy()).astype(np.int32)
-        return pd.DataFrame({"dims": [values.shape[1]], "ids": [pdf["id"].to_numpy(np.int64).tobytes()], "values": [values.tobytes()]})
+    def stack(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray]:
+        return pdf["id"].to_numpy(np.int64), whole(np.stack(pdf["x"].to_numpy()).astype(np.float64))
+
+    def index(pdf: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"dims": [len(pdf["x"].iloc[0])], "body": [pickle.dumps(SlicedBlock(*stack(pdf)))]})
+
+    def asking(pdf: pd.DataFrame) -> pd.DataFrame:
+        ids, values = stack(pdf)
+        return pd.DataFrame({"dims": [values.shape[1]], "body": [pickle.dumps((ids.tolist(), values.tolist()))]})
 
-    stacked = "dims int, ids binary, values binary"
+    held = "dims int, body binary"
     dealt = rows.withColumn("part", F.pmod(F.monotonically_increasing_id(), F.lit(n_blocks)).cast("int"))  # any way of dealing gives the same result
-    blocks = settle(dealt.groupBy("dims", "part").applyInPandas(stack, stacked))
+    blocks = settle(dealt.groupBy("dims", "part").applyInPandas(index, held))
     chunks = rows.where(F.pmod("id", F.lit(step)) == 0).withColumn("part", F.pmod(F.xxhash64("id"), F.lit(n_chunks)).cast("int"))
-    chunks = settle(chunks.groupBy("dims", "part").applyInPandas(stack, stacked))
-    left = blocks.withColumn("b", F.pmod(F.xxhash64("ids"), F.lit(n_blocks * 64)))
+    chunks = settle(chunks.groupBy("dims", "part").applyInPandas(asking, held))
+    left = blocks.withColumn("b", F.pmod(F.xxhash64("body"), F.lit(n_blocks * 64)))
     numbers = left.groupBy(F.col("dims").alias("wide"), F.col("b").alias("to")).count().drop("count")
     left = left.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(n_groups - 1))))
-    right = chunks.withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(n_groups)).cast("int")).join(numbers, F.col("dims") == F.col("wide")).select("dims", F.col("to").alias("b"), "g", "ids", "values")
+    right = chunks.withColumn("g", F.pmod(F.xxhash64("body"), F.lit(n_groups)).cast("int")).join(numbers, F.col("dims") == F.col("wide")).select("dims", F.col("to").alias("b"), "g", "body")
 
     def search(mine: pd.DataFrame, theirs: pd.DataFrame) -> pd.DataFrame:
         out: list[tuple] = []
-        for block_ids, block_values, dims in zip(mine["ids"], mine["values"], mine["dims"], strict=True):
-            known = np.frombuffer(block_ids, np.int64)
-            index = SlicedBlock(known, np.frombuffer(block_values, np.int32).reshape(len(known), dims))
-            for ids, values in zip(theirs["ids"], theirs["values"], strict=True):
-                owners = np.frombuffer(ids, np.int64)
-                for own, query in zip(owners, np.frombuffer(values, np.int32).reshape(len(owners), dims).astype(np.int64), strict=True):
-                    at = index.top(int(own), query, k)
-                    out += zip([own] * len(at), index.ids[at], index.vectors[at] @ query, strict=True)
-        return pd.DataFrame(np.array(out, np.int64).reshape(-1, 3), columns=["query_id", "found", "score"])
+        for body in mine["body"]:
+            known = pickle.loads(body).ready()
+            for asked in theirs["body"]:
+                for own, query in zip(*pickle.loads(asked), strict=True):
+                    at, scores = known.top(own, query, k)
+                    out += [(own, i, min(max(s, LOW), HIGH), (s > HIGH) - (s < LOW), ordered(s)) for i, s in zip(known.ids[at].tolist(), scores, strict=True)]
+        columns = list(zip(*out, strict=True)) or [()] * 5
+        return pd.DataFrame(dict(zip(("query_id", "found", "score"), (np.array(c, np.int64) for c in columns[:3]), strict=True)) | {"beyond": np.array(columns[3], np.int32), "true": pd.Series(columns[4], dtype=object)})
 
     keys = ["dims", "b", "g"]
-    pairs = left.select(*keys, "ids", "values").toDF(*keys, "ids", "values").groupBy(*keys).cogroup(right.toDF(*keys, "ids", "values").groupBy(*keys)).applyInPandas(search, "query_id long, found long, score long")
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "found")
+    pairs = left.select(*keys, "body").groupBy(*keys).cogroup(right.toDF(*keys, "body").groupBy(*keys)).applyInPandas(search, "query_id long, found long, score long, beyond int, true binary")
+    order = Window.partitionBy("query_id").orderBy(F.desc("beyond"), F.desc("true"), F.desc("score"), "found")
     ranked = pairs.withColumn("rank", F.row_number().over(order).cast("int")).where(F.col("rank") <= k)
     return ranked.select("query_id", "rank", F.col("found").alias(key), "score")
 
