@@ -124,7 +124,7 @@ def links(classes: DataFrame, max_bits: int = 2, m: int = 5, dense: int = DENSE,
     around = F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(_signed(1 << b)) for b in range(64)))
     probes = second.where(ball).select(*by, "fp").distinct().select(*by, "fp", F.explode(around).alias("at"))
     least = F.min("fp").over(Window.partitionBy(*by, "at"))  # at most 65 rows share one
-    starred = probes.select(*by, F.col("fp").alias("u"), least.alias("v")).where("u <> v")
+    starred = probes.select(*by, F.col("fp").alias("u"), least.alias("v")).where("u <> v").distinct()
     return near.select(*by, F.col("fp").alias("u"), F.col("other").alias("v")).unionByName(starred)
 
 
