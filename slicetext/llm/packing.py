@@ -11,13 +11,16 @@ Crossover injects one parent's well-filled bins whole, takes from the other pare
 bins that still find all their pieces (bins with pieces used twice go), and places the
 displaced pieces again, largest first, each bin completed by the best fit: an exact
 single, an exact pair, else the largest that fits. Mutation dissolves the worst bins
-and some others. Islands evolve in tasks of their own; after each epoch the elite of
-each moves to the next. A run ends when the lower bound is met or epochs are used up;
-seeds are fixed, so a lost task evolves the same again.
+and some others. Islands evolve in tasks of their own, every one through at least one
+generation of crossovers an epoch; after each epoch the elite of each moves to the next,
+at least once. A run ends then when the lower bound is met, or else when epochs are used
+up; seeds are fixed, so a lost task evolves the same again. Among packings of equally
+many sequences the one with the larger mean square of fillings wins.
 
 The winning runs give each (length, rank) its sequence and offset. Ranks come from two
-levels (length and hash range, whose counts are a bounded table), so no length is
-numbered in one task.
+levels (length and hash range): a length has a range for every ``ROWS`` of its pieces, or
+of more pieces where that would make over ``RANGES`` of them, so no length is numbered in
+one task and the table of their counts stays bounded.
 
 Defined cases: null and empty texts are one end id; a text of any length is encoded
 whole; repeated rows are pieces of their own; a null id is kept; an empty table gives
@@ -32,6 +35,7 @@ import re
 import zlib
 from array import array
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
@@ -47,9 +51,9 @@ from slicetext.llm.common import settle
 
 CAPACITY = 2048
 END = 0
-#: Hash ranges of a length.
-SUBS = 64
-ISLANDS, EPOCHS, GENERATIONS, POPULATION = 6, 3, 4, 8
+#: Pieces of a hash range, and about how many ranges there are at most.
+ROWS, RANGES = 4096, 1 << 17
+ISLANDS, EPOCHS, GENERATIONS, POPULATION = 6, 3, 4, 6
 
 #: Letters and numbers below U+0250 as the vocabulary's pattern has them, its contractions and its white space.
 LETTERS = "A-Za-zªµºÀ-ÖØ-öø-ɏ"
@@ -230,45 +234,66 @@ def mutate(runs: list[Run], counts: np.ndarray, rng: random.Random) -> list[Run]
     return (kept := _take([r for r in stay if r[1]], left)) + best_fit(left, rng, rng.choice((0.0, 0.3, 1.0))) if stay else best_fit(left, rng, 0.3)
 
 
-def evolve(counts: np.ndarray, guests: list[list[Run]], seed: int, goal: int, generations: int = GENERATIONS, size: int = POPULATION) -> list[Run]:
-    """The best packing after some generations on one island."""
+@dataclass(frozen=True)
+class Evolved:
+    """The best packing of an island or of all, and what led to it."""
+
+    runs: list[Run]
+    crossings: int
+    greedy: int  # bins of plain best fit
+    epochs: int = 1
+
+    def bins(self) -> int:
+        return sum(n for _, n in self.runs)
+
+
+def evolve(counts: np.ndarray, guests: list[list[Run]], seed: int, goal: int, generations: int = GENERATIONS, size: int = POPULATION) -> Evolved:
+    """The best packing after some generations on one island; one at least, however good the first is."""
     rng, capacity = random.Random(seed), len(counts) - 1
-    people = [*guests]
+    people = [best_fit(counts.copy(), rng), *guests]
+    greedy = sum(n for _, n in people[0])
     while len(people) < size:
-        people.append(best_fit(counts.copy(), rng, 0.0 if not people else rng.choice((0.02, 0.1, 0.3))))
-        if -merit(people[-1], capacity)[0] <= goal:
-            return people[-1]
-    for _ in range(generations):
-        people.sort(key=lambda r: merit(r, capacity), reverse=True)
-        if -merit(people[0], capacity)[0] <= goal:
-            break
+        people.append(best_fit(counts.copy(), rng, rng.choice((0.02, 0.1, 0.3))))
+    crossings = 0
+    rank = lambda runs: merit(runs, capacity)
+    people.sort(key=rank, reverse=True)
+    for _ in range(max(1, generations)):
         born = []
         for _ in range(size // 2):
-            a, b = (min(rng.sample(range(len(people)), 2)) for _ in range(2))
-            child = cross(people[a], people[b], counts, rng) if a != b else mutate(people[a], counts, rng)
+            a, b = sorted(rng.sample(range(len(people)), 2))
+            child = cross(people[a], people[b], counts, rng)
+            crossings += 1
             born.append(mutate(child, counts, rng) if rng.random() < 0.3 else child)
-        people = sorted(people + born, key=lambda r: merit(r, capacity), reverse=True)[:size]
-    return max(people, key=lambda r: merit(r, capacity))
+        people = sorted(people + born, key=rank, reverse=True)[:size]
+        if -rank(people[0])[0] <= goal:
+            break
+    return Evolved(people[0], crossings, greedy)
 
 
-def pack(spark: SparkSession, counts: np.ndarray, islands: int = ISLANDS, epochs: int = EPOCHS) -> list[Run]:
-    """The best packing of ``counts[length]`` pieces that the islands find."""
+def pack(spark: SparkSession, counts: np.ndarray, islands: int = ISLANDS, epochs: int = EPOCHS) -> Evolved:
+    """The best packing of ``counts[length]`` pieces that the islands find, after one migration at least."""
     goal = lower_bound(counts)
     capacity = len(counts) - 1
+    if not counts.any():
+        return Evolved([], 0, 0)
     elite: list[list[Run]] = []
-    for epoch in range(epochs):
+    crossings = greedy = 0
+    for epoch in range(max(2, epochs)):
 
         def island(batches: Iterator[pd.DataFrame], elite=elite, epoch=epoch) -> Iterator[pd.DataFrame]:
             for batch in batches:
                 for i in batch["id"]:
                     guests = [elite[i], elite[(i - 1) % len(elite)]] if elite else []
-                    yield pd.DataFrame({"island": [i], "runs": [pickle.dumps(evolve(counts, guests, 1000 * epoch + int(i), goal))]})
-
-        found = spark.range(0, islands, 1, islands).mapInPandas(island, "island long, runs binary").orderBy("island").collect()  # one bounded row an island
-        elite = [pickle.loads(bytes(r["runs"])) for r in found]
-        if -max(merit(r, capacity) for r in elite)[0] <= goal:
+                    yield pd.DataFrame({"island": [i], "found": [pickle.dumps(evolve(counts, guests, 1000 * epoch + int(i), goal))]})
+
+        rows = spark.range(0, islands, 1, islands).mapInPandas(island, "island long, found binary").orderBy("island").collect()  # one bounded row an island
+        found = [pickle.loads(bytes(r["found"])) for r in rows]
+        elite = [f.runs for f in found]
+        crossings += sum(f.crossings for f in found)
+        greedy = min(f.greedy for f in found)
+        if epoch and -max(merit(r, capacity) for r in elite)[0] <= goal:
             break
-    return max(elite, key=lambda r: merit(r, capacity))
+    return Evolved(max(elite, key=lambda r: merit(r, capacity)), crossings, greedy, epoch + 1)
 
 
 def places(runs: list[Run]) -> np.ndarray:
@@ -293,15 +318,17 @@ def places(runs: list[Run]) -> np.ndarray:
 def packed(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The pieces of ``tokenized`` with ``sequence_id`` and ``offset``."""
     spark = docs.sparkSession
-    pieces = settle(tokenized(docs, capacity, path, key, text).withColumn("sub", F.pmod(F.xxhash64(key, "piece", "ids_crc32"), F.lit(SUBS)).cast("int")))
-    ranges = settle(pieces.groupBy("length", "sub").agg(F.count("*").alias("n")))
+    pieces = settle(tokenized(docs, capacity, path, key, text))
     counts = np.zeros(capacity + 1, np.int64)
-    for row in ranges.groupBy("length").agg(F.sum("n").alias("n")).collect():  # at most one row a length
+    for row in pieces.groupBy("length").agg(F.count("*").alias("n")).collect():  # at most one row a length
         counts[row["length"]] = row["n"]
-    runs = pack(spark, counts)
-    table = places(runs)
+    table = places(pack(spark, counts).runs)
     starts = (table[:, 0] << 48) + table[:, 1]
 
+    each = max(ROWS, -(-int(counts.sum()) // RANGES))
+    subs = F.element_at(F.lit([-(-int(n) // each) or 1 for n in counts]), F.col("length").cast("int") + 1)
+    pieces = pieces.withColumn("sub", F.pmod(F.xxhash64(key, "piece", "ids_crc32"), subs).cast("int"))
+    ranges = pieces.groupBy("length", "sub").agg(F.count("*").alias("n"))  # at most RANGES + capacity rows
     before = Window.partitionBy("length").orderBy("sub").rowsBetween(Window.unboundedPreceding, -1)
     first = ranges.select("length", "sub", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("first"))
     within = Window.partitionBy("length", "sub").orderBy(key, "piece", "start", "ids_crc32")

@@ -67,7 +67,7 @@ def test_genetic_steps_keep_all_pieces():
         for _ in range(rng.randint(0, 120)):
             counts[rng.randint(1, capacity)] += 1
         one, other = (packing.best_fit(counts.copy(), rng, x) for x in (0.0, 0.5))
-        for runs in (one, other, packing.cross(one, other, counts, rng), packing.mutate(one, counts, rng), packing.evolve(counts, [one], 1, packing.lower_bound(counts), 3, 4)):
+        for runs in (one, other, packing.cross(one, other, counts, rng), packing.mutate(one, counts, rng), packing.evolve(counts, [one], 1, packing.lower_bound(counts), 3, 4).runs):
             held = np.zeros_like(counts)
             for content, n in runs:
                 assert sum(content) <= capacity
@@ -84,14 +84,37 @@ def test_evolution_improves_a_hard_case():
     for length in (51, 27, 22):
         counts[length] = 30
     goal = packing.lower_bound(counts)
-    assert -packing.merit(packing.evolve(counts, [], 2, goal, 10, 12), 100)[0] <= -packing.merit(packing.best_fit(counts.copy(), random.Random(0)), 100)[0]
+    assert packing.evolve(counts, [], 2, goal, 10, 12).bins() <= -packing.merit(packing.best_fit(counts.copy(), random.Random(0)), 100)[0]
 
 
 def test_islands_migrate(spark):
     counts = np.zeros(101, np.int64)
     counts[[34, 35, 31, 52, 48, 29]] = 25
-    runs = packing.pack(spark, counts, islands=3, epochs=2)
-    assert sum(n * len(c) for c, n in runs) == 150
+    found = packing.pack(spark, counts, islands=3, epochs=2)
+    assert sum(n * len(c) for c, n in found.runs) == 150
+    assert found.epochs == 2 and found.crossings >= 3 * 2 * packing.POPULATION // 2
+    assert found.bins() <= found.greedy
+    assert packing.pack(spark, np.zeros(101, np.int64)).runs == []
+
+
+def test_every_island_crosses_on_the_given_table(spark, mid):
+    """Crossovers and a migration happen though plain best fit may already meet the bound, and make nothing worse."""
+    pieces = packing.tokenized(spark.read.parquet(f"{mid}/documents.parquet"))
+    counts = np.zeros(2049, np.int64)
+    for r in pieces.groupBy("length").count().collect():
+        counts[r["length"]] = r["count"]
+    found = packing.pack(spark, counts)
+    assert found.epochs >= 2 and found.crossings >= 2 * packing.ISLANDS * packing.POPULATION // 2
+    assert packing.lower_bound(counts) <= found.bins() <= found.greedy
+
+
+def test_ranges_follow_the_count(spark, mid, monkeypatch):
+    docs = spark.read.parquet(f"{mid}/documents.parquet").select("doc_id", "text")
+    monkeypatch.setattr(packing, "ROWS", 3)
+    rows = packing.packed(docs).collect()
+    check_places(rows)
+    monkeypatch.setattr(packing, "RANGES", 2)
+    assert check_places(packing.packed(docs).collect()) == check_places(rows)
 
 
 def test_odd_documents(spark, odd, none):
