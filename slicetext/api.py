@@ -61,7 +61,7 @@ class Index:
         elif method == EXACT:
             self.units = units
             recs = postings.word_records(units, design)
-            self.tables = {"intermediate": recs, "postings": postings.buckets(postings.exact_pairs(units, recs, design), ["slot", "code", "record_no"], design.bucket_capacity)}
+            self.tables = {"intermediate": recs, "postings": postings.exact_buckets(units, recs, design)}
         else:
             raise ValueError(f"no method {method}")
 

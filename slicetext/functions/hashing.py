@@ -14,6 +14,11 @@ def _digits(word: Column, start: int, n: int) -> Column:
     return F.conv(F.substring(F.md5(word), start, n), 16, 10).cast("long")
 
 
+def raw(word: Column) -> Column:
+    """``(a, b)``: the numbers that slots and codes of any size are remainders of, from one MD5 sum."""
+    return F.struct(_digits(word, 1, 8).alias("a"), _digits(word, 9, 8).alias("b"))
+
+
 def slot(word: Column, n_slots: int | Column, fn: str = "md5") -> Column:
     """A slot from 0 to ``n_slots - 1``; ``fn='xxhash64'`` is faster and only Spark's."""
     raw = F.xxhash64(word) if fn == "xxhash64" else _digits(word, 1, 8)

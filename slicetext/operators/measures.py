@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions import hashing
+from slicetext.operators.postings import RANGE
 from slicetext.plans.design import DOUBLE, EXACT, SINGLE, Design
 
 
@@ -25,35 +26,55 @@ def grid_of(spark: SparkSession, designs: list[tuple[int, str, Design]]) -> Data
 
 
 def _keyed(words: DataFrame, grid: DataFrame) -> DataFrame:
-    """Words crossed with the designs of a grid, with slot and code in each."""
+    """Words crossed with the designs of a grid, with slot and code in each; for words or queries, not for pairs."""
     both = words.crossJoin(F.broadcast(grid.select("design_id", "method", "slots", "code_bits", "cap", "rcap")))
     return both.withColumns({"slot": hashing.slot(F.col("word"), F.col("slots")), "code": hashing.code(F.col("word"), F.col("code_bits"))})
 
 
+def _reached(units: DataFrame, grid: DataFrame, distinct: bool = True) -> DataFrame:
+    """``(design_id, slot, code, unit_id)``: where each unit's words go in the one- and two-level designs.
+
+    Every word is hashed once, whatever the number of designs, and made distinct in the
+    row; ``distinct`` off keeps a row a word.
+    """
+    designs = [r for r in grid.collect() if r["method"] != EXACT]  # a few rows
+    hashed = units.select("unit_id", F.transform("vocab", hashing.raw).alias("h"))
+    place = lambda r: lambda h: F.struct(F.lit(r["design_id"]).alias("design_id"), F.pmod(h["a"], F.lit(r["slots"])).alias("slot"), (F.pmod(h["b"], F.lit(1 << r["code_bits"])) if r["method"] == DOUBLE else F.lit(0).cast("long")).alias("code"))
+    parts = [F.transform("h", place(r)) for r in designs]
+    if not parts:
+        return units.sparkSession.createDataFrame([], "design_id int, slot long, code long, unit_id long")
+    return hashed.select("unit_id", F.explode(F.concat(*(F.array_distinct(x) if distinct else x for x in parts))).alias("x")).select("x.*", "unit_id")
+
+
+def word_counts(units: DataFrame) -> DataFrame:
+    """``(word, n, first, at)``: units of each word, and where it stands first."""
+    placed = units.select("unit_id", F.explode(F.transform("vocab", lambda w: F.struct(w.alias("word"), F.array_position("words", w).alias("at")))).alias("x"))
+    firsts = placed.groupBy(F.col("x.word").alias("word")).agg(F.count("*").alias("n"), F.min(F.struct("unit_id", F.col("x.at").alias("at"))).alias("f"))
+    return firsts.select("word", "n", F.col("f.unit_id").alias("first"), F.col("f.at").alias("at"))
+
+
 def structures(units: DataFrame, grid: DataFrame) -> dict[str, DataFrame]:
     """Chains and records of every design.
 
     ``single``: (design_id, slot, n, chain); ``double``: (design_id, slot, code, n,
     chain, record_no, inner_no); ``exact``: the same with the word and where it stands;
-    ``inner``: (design_id, slot, inner) with the number of intermediate buckets.
+    ``inner``: (design_id, slot, inner) with the number of intermediate buckets;
+    ``words``: (word, n, first, at). Pairs of words and units are counted where they
+    are (a partial count a slot and code), so what is shuffled grows with the directory.
     """
-    words = units.select("unit_id", F.explode("vocab").alias("word"))
-    keyed = _keyed(words, grid)
-    one = keyed.where(F.col("method") == SINGLE).groupBy("design_id", "slot", "unit_id", "cap").agg(F.count("*").alias("n_words"))
-    single = one.groupBy("design_id", "slot", "cap").agg(F.count("*").alias("n")).withColumn("chain", F.ceil(F.col("n") / F.col("cap")))
-
-    two = keyed.where(F.col("method") == DOUBLE).select("design_id", "slot", "code", "unit_id", "cap", "rcap").distinct()
-    heads = two.groupBy("design_id", "slot", "code", "cap", "rcap").agg(F.count("*").alias("n"), F.min("unit_id").alias("first"))
+    sizes = F.broadcast(grid.select("design_id", "method", "cap", "rcap"))
+    heads = _reached(units, grid).groupBy("design_id", "slot", "code").agg(F.count("*").alias("n"), F.min("unit_id").alias("first")).join(sizes, "design_id")
+    heads = heads.withColumn("chain", F.ceil(F.col("n") / F.col("cap")))
+    single = heads.where(F.col("method") == SINGLE).select("design_id", "slot", "n", "chain")
     number = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("first", "code")) - 1
-    double = heads.withColumn("record_no", number).withColumns({"inner_no": F.floor(F.col("record_no") / F.col("rcap")), "chain": F.ceil(F.col("n") / F.col("cap"))})
+    double = heads.where(F.col("method") == DOUBLE).withColumn("record_no", number).withColumn("inner_no", F.floor(F.col("record_no") / F.col("rcap"))).drop("method")
 
-    placed = units.select("unit_id", F.explode(F.transform("vocab", lambda w: F.struct(w.alias("word"), F.array_position("words", w).alias("at")))).alias("x"))
-    firsts = placed.groupBy(F.col("x.word").alias("word")).agg(F.count("*").alias("n"), F.min(F.struct("unit_id", F.col("x.at").alias("at"))).alias("f"))
-    exact = _keyed(firsts.select("word", "n", F.col("f.unit_id").alias("first"), F.col("f.at").alias("at")), grid.where(F.col("method") == EXACT))
+    words = word_counts(units)
+    exact = _keyed(words, grid.where(F.col("method") == EXACT))
     number = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("first", "at")) - 1
     exact = exact.withColumn("record_no", number).withColumns({"inner_no": F.floor(F.col("record_no") / F.col("rcap")), "chain": F.ceil(F.col("n") / F.col("cap"))})
     inner = double.select("design_id", "slot", "inner_no").unionByName(exact.select("design_id", "slot", "inner_no")).groupBy("design_id", "slot").agg((F.max("inner_no") + 1).alias("inner"))
-    return {"pairs": one, "single": single, "double": double, "exact": exact, "inner": inner}
+    return {"single": single, "double": double, "exact": exact, "inner": inner, "words": words}
 
 
 def search_reads(built: dict[str, DataFrame], queries: DataFrame, grid: DataFrame) -> DataFrame:
@@ -112,23 +133,34 @@ def space(levels: DataFrame, grid: DataFrame) -> DataFrame:
     return page.groupBy("design_id", "method").agg(F.sum(pages).alias("space_pages"))
 
 
-def insertions(built: dict[str, DataFrame], units: DataFrame, grid: DataFrame, n_units: int) -> DataFrame:
+def insertions(built: dict[str, DataFrame], units: DataFrame, grid: DataFrame, n_units: int, span: int = RANGE) -> DataFrame:
     """``(design_id, method, as_was, final)``: accesses an arriving unit needs, averaged over all units.
 
-    Each distinct word reads directory and chain and writes once. ``final`` charges the
-    chain as it is in the end; ``as_was`` (one-level only) as long as it was when the
-    unit arrived, units arriving in order.
+    Each distinct word reads the directory, the intermediate buckets up to its record's
+    (and, for exact words, the word that the record points to) and its chain, and writes
+    once. ``final`` charges the chain as it is in the end; ``as_was`` as long as it was
+    when the unit arrived, units arriving in order. Pointers are ranked inside ranges of
+    ``span`` units, after what earlier ranges hold, so no chain is one task.
     """
-    rank = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("unit_id")) - 1
-    ranked = built["pairs"].withColumn("before", rank)
-    was = ranked.groupBy("design_id").agg((F.sum(F.col("n_words") * (2 + F.ceil(F.col("before") / F.col("cap")))) / n_units).alias("as_was"))
-    one = built["pairs"].groupBy("design_id", "slot").agg(F.sum("n_words").alias("words")).join(built["single"], ["design_id", "slot"]).groupBy("design_id").agg((F.sum(F.col("words") * (2 + F.col("chain"))) / n_units).alias("final"))
-    words = units.select(F.explode("vocab").alias("word")).groupBy("word").agg(F.count("*").alias("df"))
-    keyed = _keyed(words, grid.where(F.col("method") == DOUBLE))
-    two = keyed.join(built["double"].select("design_id", "slot", "code", "chain", "inner_no"), ["design_id", "slot", "code"]).groupBy("design_id").agg((F.sum(F.col("df") * (3 + F.col("inner_no") + F.col("chain"))) / n_units).alias("final"))
-    three = built["exact"].groupBy("design_id").agg((F.sum(F.col("n") * (4 + F.col("inner_no") + F.col("chain"))) / n_units).alias("final"))
-    ended = one.unionByName(two).unionByName(three)
-    return F.broadcast(grid.select("design_id", "method")).join(ended, "design_id").join(was, "design_id", "left").select("design_id", "method", "as_was", "final")
+    chain, cap = ["design_id", "slot", "code"], F.broadcast(grid.select("design_id", "method", "cap"))
+    part = F.floor(F.col("unit_id") / span).alias("span")
+    sums = _reached(units, grid).groupBy(*chain, part).agg(F.count("*").alias("n"))
+    earlier = Window.partitionBy(*chain).orderBy("span").rowsBetween(Window.unboundedPreceding, -1)
+    first = sums.select(*chain, "span", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("first"))
+    rank = F.dense_rank().over(Window.partitionBy(*chain, "span").orderBy("unit_id")) - 1
+    ranked = _reached(units, grid, distinct=False).select(*chain, part, "unit_id").withColumn("rank", rank).join(first, [*chain, "span"]).join(cap, "design_id")
+    ranked = ranked.select(*chain, "method", F.ceil((F.col("first") + F.col("rank")) / F.col("cap")).alias("chain"))
+    walked = ranked.groupBy(*chain, "method").agg(F.count("*").alias("words"), F.sum("chain").alias("chains")).join(built["double"].select(*chain, "inner_no"), chain, "left")
+    was = walked.groupBy("design_id").agg((F.sum(F.col("words") * F.when(F.col("method") == SINGLE, F.lit(2)).otherwise(3 + F.col("inner_no")) + F.col("chains")) / n_units).alias("as_was"))
+    whole, rest = F.floor((F.col("n") - 1) / F.col("cap")), F.pmod(F.col("n") - 1, F.col("cap"))
+    exact = built["exact"].groupBy("design_id").agg(
+        (F.sum(F.col("n") * (4 + F.col("inner_no")) + F.col("cap") * whole * (whole + 1) / 2 + rest * (whole + 1)) / n_units).alias("as_was"), (F.sum(F.col("n") * (4 + F.col("inner_no") + F.col("chain"))) / n_units).alias("final"),
+    )
+    keyed = _keyed(built["words"].select("word", "n"), grid.where(F.col("method") != EXACT)).withColumn("code", F.when(F.col("method") == DOUBLE, F.col("code")).otherwise(F.lit(0)))
+    ends = built["single"].select("design_id", "slot", F.lit(0).cast("long").alias("code"), (2 + F.col("chain")).alias("cost")).unionByName(built["double"].select(*chain, (3 + F.col("inner_no") + F.col("chain")).alias("cost")))
+    final = keyed.join(ends, chain).groupBy("design_id").agg((F.sum(F.col("n") * F.col("cost")) / n_units).alias("final"))
+    both = was.join(final, "design_id").select("design_id", "as_was", "final").unionByName(exact)
+    return F.broadcast(grid.select("design_id", "method")).join(both, "design_id").select("design_id", "method", "as_was", "final")
 
 
 def relative_error(model: DataFrame, measured: DataFrame) -> DataFrame:

@@ -129,9 +129,14 @@ def exact_search(postings: DataFrame, word_recs: DataFrame, units: DataFrame, qu
     return postings.join(F.broadcast(hits), ["slot", "code", "record_no"]).select("query_id", F.explode("ptrs").alias("unit_id"))
 
 
-def exact_pairs(units: DataFrame, word_recs: DataFrame, design: Design) -> DataFrame:
-    """``(slot, code, record_no, unit_id)``: pointers of exact words under their records."""
-    return word_pairs(units, design).join(word_recs.select("word", "record_no"), "word").select("slot", "code", "record_no", "unit_id")
+def exact_buckets(units: DataFrame, word_recs: DataFrame, design: Design) -> DataFrame:
+    """``(slot, code, record_no, bucket_no, ptrs)``: chains of exact words under their records.
+
+    Pointers are packed by word, and only full buckets meet the records, so a frequent
+    word takes part in the join with a row a bucket and not with one a pointer.
+    """
+    made = buckets(word_pairs(units, design), ["slot", "code", "word"], design.bucket_capacity)
+    return made.join(word_recs.select("word", "record_no"), "word").select("slot", "code", "record_no", "bucket_no", "ptrs")
 
 
 def ordered_search(postings: DataFrame, cuts: list[str], prefix: str) -> DataFrame:

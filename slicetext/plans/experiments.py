@@ -53,7 +53,6 @@ SIGNED = Design(width=997, m=9)
 SPARSE = Design(slots=8192, code_bits=0)
 GRID, BUILT, READS = sqltext.grid(PUBLISHED), sqltext.structures(), sqltext.reads()
 Q = sqltext.queries()
-FEW = 50
 
 
 # --- text ----------------------------------------------------------------------------
@@ -157,16 +156,9 @@ def row_sig_weight(spark, sf_dir):
     return rows.groupBy(signatures.weight(F.col("sig")).alias("weight")).agg(F.count("*").alias("n_units"))
 
 
-@query(f"WITH {U}, {sqltext.queries(FEW)}, {SLICED}")
-def row_sig_candidates(spark, sf_dir):
-    """Fifty words there and fifty not, by a scan of row signatures."""
-    archive = Archive.of(spark, sf_dir)
-    return _by_rows(archive, asked(archive, spark, sf_dir).where(F.pmod("query_id", F.lit(1000)) < FEW))
-
-
 @query(f"WITH {U}, {Q}, {SLICED}")
-def row_sig_candidates_all(spark, sf_dir):
-    """``row_sig_candidates`` for the whole query set: a thousand words there and a thousand not."""
+def row_sig_candidates(spark, sf_dir):
+    """The whole query set by a scan of row signatures."""
     archive = Archive.of(spark, sf_dir)
     return _by_rows(archive, asked(archive, spark, sf_dir))
 
@@ -274,7 +266,7 @@ def exact_word_search(spark, sf_dir):
     archive, design = Archive.of(spark, sf_dir), PUBLISHED[4][2]
     queries = asked(archive, spark, sf_dir)
     recs = postings.word_records(archive.units, design)
-    stored = postings.buckets(postings.exact_pairs(archive.units, recs, design), ["slot", "code", "record_no"], design.bucket_capacity)
+    stored = postings.exact_buckets(archive.units, recs, design)
     found = postings.exact_search(stored, recs, archive.units, queries, design).groupBy("query_id").agg(F.count("*").alias("n_units"))
     return queries.select("query_id", "kind").join(found, "query_id", "left").na.fill(0, ["n_units"])
 
@@ -352,9 +344,9 @@ def _measured(spark, sf_dir):
     return archive, grid, {name: hold_too(made) for name, made in measures.structures(archive.units, grid).items()}
 
 
-def _model_rows() -> list[dict]:
+def _model_rows(designs: list = PUBLISHED) -> list[dict]:
     keep = ("slots", "code_bits", "posting_bucket", "record_bucket", "pointer", "page", "byte_bits", "width")
-    return [{"design_id": i, "method": m, **{k: getattr(d, k) for k in keep}} for i, m, d in PUBLISHED]
+    return [{"design_id": i, "method": m, **{k: getattr(d, k) for k in keep}} for i, m, d in designs]
 
 
 def _predicted(spark, archive: Archive) -> DataFrame:
@@ -364,8 +356,7 @@ def _predicted(spark, archive: Archive) -> DataFrame:
 def _searched(spark, sf_dir):
     archive, grid, built = _measured(spark, sf_dir)
     queries = asked(archive, spark, sf_dir)
-    df = archive.units.select(F.explode("vocab").alias("word")).groupBy("word").agg(F.count("*").alias("df"))
-    actual = queries.join(df, "word").select("query_id", "df")
+    actual = queries.join(built["words"].select("word", F.col("n").alias("df")), "word").select("query_id", "df")
     return archive, built, grid, measures.false_drop(measures.search_reads(built, queries, grid), actual, archive.size["n_units"])
 
 
@@ -496,6 +487,42 @@ def dense_hashing(spark, sf_dir):
     return pairs.agg(F.lit(slots).cast("long").alias("slots"), F.count_distinct("slot").alias("used"), r6(F.count("*") / slots / n["n_units"]).alias("false_drop"))
 
 
+# --- curves over the size of the directory ---------------------------------------------------------
+
+#: Directories from about a hundredth of a word's slot each to more slots than words.
+CURVES = [
+    *((i, SINGLE, Design(slots=n, code_bits=0)) for i, n in enumerate((2000, 8000, 32_000, 128_000))),
+    *((i, DOUBLE, Design(slots=n, record_bucket=36)) for i, n in enumerate((125, 500, 2000, 8000), 4)),
+    *((i, EXACT, Design(slots=n, record_bucket=76)) for i, n in enumerate((125, 500, 2000, 8000), 8)),
+]
+
+
+@query(f"""WITH {U}, {sqltext.sizes()}, {Q}, {sqltext.grid(CURVES)}, {BUILT}, {READS}, {sqltext.levels()}, {sqltext.space()}, {sqltext.inserts()}, df AS (SELECT word, count(*) AS df FROM vw GROUP BY word),
+qd AS (SELECT q.query_id, coalesce(df.df, 0) AS df FROM q LEFT JOIN df USING (word)),
+fd AS (SELECT r.design_id, avg((r.candidates - d.df) / ((SELECT n_units FROM coll) - d.df)) FILTER (r.kind = 'miss') AS false_drop, avg(r.reads) FILTER (r.kind = 'hit') AS hit, avg(r.reads) FILTER (r.kind = 'miss') AS miss FROM r JOIN qd d USING (query_id) GROUP BY r.design_id),
+{sqltext.designs(_model_rows(CURVES))}, {ON}, {sqltext.model()}
+SELECT p.design_id, p.method, p.slots, round(p.vocabulary / p.slots, 6) AS words_a_slot, round(f.false_drop, 6) AS false_drop, round(p.false_drop, 6) AS false_drop_model, round(f.hit, 6) AS hit, round(p.index_hit, 6) AS hit_model, round(f.miss, 6) AS miss, round(p.index_miss, 6) AS miss_model,
+  round(100 * s.space_pages * p.page / (p.n_units * p.mean_bytes), 6) AS space_pct, round(p.space_pct, 6) AS space_pct_model, round(i.as_was, 6) AS insert_as_was, round(i.final, 6) AS insert_final, round(p.insert, 6) AS insert_model
+FROM pred p JOIN fd f USING (design_id) JOIN sp s USING (design_id) JOIN ins i USING (design_id)""")
+def directory_curves(spark, sf_dir):
+    """Every measure of the posting methods, simulated and by the model, over words a slot."""
+    archive = Archive.of(spark, sf_dir)
+    grid = measures.grid_of(spark, CURVES)
+    built = {name: hold_too(made) for name, made in measures.structures(archive.units, grid).items()}
+    queries, n = asked(archive, spark, sf_dir), archive.size
+    found = measures.false_drop(measures.search_reads(built, queries, grid), queries.join(built["words"].select("word", F.col("n").alias("df")), "word").select("query_id", "df"), n["n_units"])
+    of = lambda kind, c: F.max(F.when(F.col("kind") == kind, F.col(c)))
+    found = found.groupBy("design_id").agg(of("miss", "false_drop").alias("fd"), of("hit", "reads").alias("hit"), of("miss", "reads").alias("miss"))
+    space = measures.space(measures.footprint(built, grid), grid).select("design_id", "space_pages")
+    inserted = measures.insertions(built, archive.units, grid, n["n_units"]).select("design_id", "as_was", "final")
+    model = cost.predict(cost.designs(spark, _model_rows(CURVES)).crossJoin(F.broadcast(cost.collection(spark, n))))
+    model = model.select("design_id", "method", "slots", "page", "false_drop", "index_hit", "index_miss", "space_pct", "insert")
+    return found.join(space, "design_id").join(inserted, "design_id").join(F.broadcast(model), "design_id").select(
+        "design_id", "method", "slots", r6(n["vocabulary"] / F.col("slots")).alias("words_a_slot"), r6("fd").alias("false_drop"), r6("false_drop").alias("false_drop_model"), r6("hit").alias("hit"), r6("index_hit").alias("hit_model"), r6("miss").alias("miss"), r6("index_miss").alias("miss_model"),
+        r6(100 * F.col("space_pages") * F.col("page") / (n["n_units"] * n["mean_bytes"])).alias("space_pct"), r6("space_pct").alias("space_pct_model"), r6("as_was").alias("insert_as_was"), r6("final").alias("insert_final"), r6("insert").alias("insert_model"),
+    )
+
+
 # --- at equal space, and the rejected record ------------------------------------------------------
 
 #: Postings buckets of four pointers, which fit a long-tailed vocabulary, at about the same space for each method.

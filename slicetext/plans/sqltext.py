@@ -114,8 +114,17 @@ def space() -> str:
 
 
 def inserts() -> str:
-    return """was AS (SELECT design_id, sum(n_words * (2 + (before + cap - 1) // cap)) / (SELECT n_units FROM coll) AS as_was
-  FROM (SELECT *, row_number() OVER (PARTITION BY design_id, slot ORDER BY unit_id) - 1 AS before FROM p1) GROUP BY design_id),
+    return """was AS (
+  SELECT design_id, sum(n_words * (2 + (before + cap - 1) // cap)) / (SELECT n_units FROM coll) AS as_was
+  FROM (SELECT *, row_number() OVER (PARTITION BY design_id, slot ORDER BY unit_id) - 1 AS before FROM p1) GROUP BY design_id
+  UNION ALL
+  SELECT b.design_id, sum(b.n_words * (3 + t.inner_no + (b.before + b.cap - 1) // b.cap)) / (SELECT n_units FROM coll)
+  FROM (SELECT *, row_number() OVER (PARTITION BY design_id, slot, code ORDER BY unit_id) - 1 AS before
+    FROM (SELECT design_id, slot, code, unit_id, any_value(cap) AS cap, count(*) AS n_words FROM kw WHERE method = 'double' GROUP BY ALL)) b JOIN two t USING (design_id, slot, code) GROUP BY b.design_id
+  UNION ALL
+  SELECT k.design_id, sum(4 + t.inner_no + (k.before + t.cap - 1) // t.cap) / (SELECT n_units FROM coll)
+  FROM (SELECT design_id, word, row_number() OVER (PARTITION BY design_id, word ORDER BY unit_id) - 1 AS before FROM kw WHERE method = 'exact_word') k JOIN three t USING (design_id, word) GROUP BY k.design_id
+),
 fin AS (
   SELECT p.design_id, sum(p.n_words * (2 + o.chain)) / (SELECT n_units FROM coll) AS final FROM p1 p JOIN one o USING (design_id, slot) GROUP BY p.design_id
   UNION ALL

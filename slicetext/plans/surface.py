@@ -21,21 +21,20 @@ def _single(units, design=ONE):
 
 # --- Boolean words -------------------------------------------------------------------------
 
-COMMON = "qs AS (SELECT word, row_number() OVER (ORDER BY count(*) DESC, word) - 1 AS query_id FROM vw GROUP BY word QUALIFY query_id < 100), qa AS (SELECT DISTINCT q.query_id, v.unit_id FROM qs q JOIN vw v USING (word))"
-
-
 def _boolean_sql(test: str) -> str:
-    return f"""WITH {U}, {COMMON}, m AS (SELECT query_id // 2 AS pair_id, unit_id, bool_or(query_id % 2 = 0) AS a, bool_or(query_id % 2 = 1) AS b FROM qa GROUP BY ALL)
-SELECT pair_id, count(*) AS n_units FROM m WHERE {test} GROUP BY pair_id"""
+    return f"""WITH {U}, {Q}, b AS (SELECT * FROM q WHERE kind = 'hit'), qa AS (SELECT DISTINCT b.query_id, v.unit_id FROM b JOIN vw v USING (word)),
+m AS (SELECT query_id // 2 AS pair_id, unit_id, bool_or(query_id % 2 = 0) AS a, bool_or(query_id % 2 = 1) AS b FROM qa GROUP BY ALL)
+SELECT p.pair_id, (SELECT count(*) FROM m WHERE m.pair_id = p.pair_id AND ({test})) AS n_units FROM (SELECT DISTINCT query_id // 2 AS pair_id FROM b) p"""
 
 
 def _boolean(spark, sf_dir, how):
-    """The hundred most frequent words after the stop list, two by two, through the one-level index."""
+    """The words of the query set that the archive has, two by two, through the one-level index; pairs without an answer stay."""
     archive = Archive.of(spark, sf_dir)
-    df = archive.units.select(F.explode("vocab").alias("word")).groupBy("word").agg(F.count("*").alias("df"))
-    common = df.orderBy(F.desc("df"), "word").limit(100).select((F.row_number().over(Window.orderBy(F.desc("df"), "word")) - 1).cast("long").alias("query_id"), "word")
-    near = workload.resolve(postings.single_search(_single(archive.units), common, ONE), baselines.scan(archive.units, common)).where("is_actual")
-    return boolean.combine(near.select("query_id", "unit_id"), boolean.pairs_of(common), how).groupBy("pair_id").agg(F.count("*").alias("n_units"))
+    hits = archive.hits.select("query_id", "word")
+    near = workload.resolve(postings.single_search(_single(archive.units), hits, ONE), baselines.scan(archive.units, hits)).where("is_actual")
+    pairs = boolean.pairs_of(hits)
+    found = boolean.combine(near.select("query_id", "unit_id"), pairs, how).groupBy("pair_id").agg(F.count("*").alias("n_units"))
+    return pairs.select("pair_id").distinct().join(found, "pair_id", "left").na.fill(0, ["n_units"])
 
 
 @query(_boolean_sql("a AND b"))
@@ -58,33 +57,37 @@ def boolean_not(spark, sf_dir):
 
 def _kind_sql(table, key, column):
     units = sqltext.units(None, table, key, column)
-    return f"""WITH {units}, s AS (SELECT word FROM (SELECT DISTINCT word FROM vw) ORDER BY md5(word), word LIMIT 500), c AS (SELECT DISTINCT s.word, v.unit_id, s.word = v.word AS own FROM s JOIN vw v ON {sqltext.slot('s.word', 32_000)} = {sqltext.slot('v.word', 32_000)})
-SELECT word, count(DISTINCT unit_id) AS candidates, count(DISTINCT CASE WHEN own THEN unit_id END) AS actual FROM c GROUP BY word"""
+    return f"""WITH {units}, others AS (SELECT DISTINCT word FROM (SELECT unnest({sqltext.words_of("coalesce(text, '')")}) AS word FROM documents)),
+s AS (SELECT word, 'hit' AS kind FROM (SELECT word FROM (SELECT DISTINCT word FROM vw) ORDER BY md5(word), word LIMIT 1000) UNION ALL SELECT word, 'miss' FROM (SELECT word FROM others WHERE word NOT IN (SELECT word FROM tf) ORDER BY md5(word), word LIMIT 1000)),
+c AS (SELECT DISTINCT s.word, v.unit_id, s.word = v.word AS own FROM s JOIN vw v ON {sqltext.slot('s.word', 32_000)} = {sqltext.slot('v.word', 32_000)})
+SELECT s.kind, s.word, count(DISTINCT unit_id) AS candidates, count(DISTINCT CASE WHEN own THEN unit_id END) AS actual FROM s LEFT JOIN c USING (word) GROUP BY s.kind, s.word"""
 
 
-def _kind(spark, source, key, column):
+def _kind(spark, sf_dir, source, key, column):
+    """A thousand words of another kind of text and a thousand of documents that it lacks, in the one-level index."""
     archive = Archive(text.tokenize(text.spread(source), column, key), width=None)
-    queries = workload.hits(archive.words, 500)
+    others = text.tokenize(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
+    queries = archive.hits.unionByName(archive.misses(others))
     found = workload.resolve(postings.single_search(_single(archive.units), queries, ONE), baselines.scan(archive.units, queries))
     counts = found.groupBy("query_id").agg(F.count("*").alias("candidates"), F.count(F.when(F.col("is_actual"), 1)).alias("actual"))
-    return counts.join(F.broadcast(queries), "query_id").select("word", "candidates", "actual")
+    return queries.join(counts, "query_id", "left").na.fill(0, ["candidates", "actual"]).select("kind", "word", "candidates", "actual")
 
 
 @query(_kind_sql("(SELECT page_id, regexp_replace(html, '<[^>]*>', ' ', 'g') AS body FROM pages)", "page_id", "body"))
 def pages_search(spark, sf_dir):
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", F.regexp_replace("html", "<[^>]*>", " ").alias("body"))
-    return _kind(spark, pages, "page_id", "body")
+    return _kind(spark, sf_dir, pages, "page_id", "body")
 
 
-@query(_kind_sql("(SELECT conv_id * 1000 + turn AS turn_id, text FROM conversations)", "turn_id", "text"))
+@query(_kind_sql("(SELECT conv_id * 1048576 + turn AS turn_id, text FROM conversations)", "turn_id", "text"))
 def conversations_search(spark, sf_dir):
-    turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select((F.col("conv_id") * 1000 + F.col("turn")).alias("turn_id"), "text")
-    return _kind(spark, turns, "turn_id", "text")
+    turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select((F.col("conv_id") * text.BLOCKS + F.col("turn")).alias("turn_id"), "text")
+    return _kind(spark, sf_dir, turns, "turn_id", "text")
 
 
 @query(_kind_sql("benchmark", "item_id", "text"))
 def benchmark_search(spark, sf_dir):
-    return _kind(spark, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), "item_id", "text")
+    return _kind(spark, sf_dir, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), "item_id", "text")
 
 
 # --- attributes as words ----------------------------------------------------------------------
@@ -143,17 +146,10 @@ def anti_join_false_drops(spark, sf_dir):
     return false.join(F.broadcast(queries), "query_id").groupBy("kind").agg(F.count("*").alias("false_drops"))
 
 
-@query(f"""WITH {U}, l AS (SELECT unit_id, CAST(strlen(array_to_string(words, ' ')) + 1 AS BIGINT) AS n FROM unit), o AS (SELECT unit_id, CAST(sum(n) OVER (ORDER BY unit_id) - n AS BIGINT) AS byte_off, n FROM l)
-SELECT b AS byte, unit_id FROM (SELECT unnest(range(0, 100000, 997)) AS b) p JOIN o ON b >= byte_off AND b < byte_off + n""")
-def range_join_bytes(spark, sf_dir):
-    """Which unit holds a byte of the text file: an equi-join on pages with the range as residue."""
-    return _holding(text.text_file(Archive.of(spark, sf_dir).split), F.broadcast(spark.range(0, 100_000, 997)))
-
-
 @query(f"""WITH {U}, l AS (SELECT unit_id, CAST(strlen(array_to_string(words, ' ')) + 1 AS BIGINT) AS n FROM unit), o AS (SELECT unit_id, CAST(sum(n) OVER (ORDER BY unit_id) - n AS BIGINT) AS byte_off, n FROM l)
 SELECT b AS byte, unit_id FROM (SELECT unnest(range(0, t, 997)) AS b FROM (SELECT CAST(sum(n) AS BIGINT) AS t FROM l)) p JOIN o ON b >= byte_off AND b < byte_off + n""")
-def range_join_whole_file(spark, sf_dir):
-    """``range_join_bytes`` for addresses over the whole text file, so both sides grow with it."""
+def range_join_bytes(spark, sf_dir):
+    """Which unit holds each of many addresses over the whole text file: an equi-join on pages with the range as residue."""
     placed = text.text_file(Archive.of(spark, sf_dir).split)
     total = placed.agg(F.coalesce(F.sum("byte_len"), F.lit(0)).alias("n")).first()["n"]
     return _holding(placed, spark.range(0, total, 997))
@@ -217,15 +213,9 @@ def outer_join_labels(spark, sf_dir):
     return labels.join(found, "doc_id", "left").groupBy("quality", "toxic").agg(F.count("*").alias("n_labels"), F.count("hit").alias("answered"))
 
 
-@query(f"WITH {U}, t AS (SELECT unit_id, word FROM vw), c AS (SELECT t.unit_id, t.word, (SELECT count(*) FROM unit u, (SELECT unnest(u.words) AS x) WHERE u.unit_id = t.unit_id AND x = t.word) AS tf FROM t WHERE t.unit_id % 1048576 = 0) SELECT unit_id, word, tf FROM c WHERE tf >= 3")
-def repeated_words_map(spark, sf_dir):
-    """Words that a document's first block has three times or more, through a map of counts inside the row."""
-    return _repeated(Archive.of(spark, sf_dir).units.where("block_no = 0"))
-
-
 @query(f"WITH {U}, c AS (SELECT unit_id, word, count(*) AS tf FROM (SELECT unit_id, unnest(words) AS word FROM unit) GROUP BY ALL) SELECT unit_id, word, tf FROM c WHERE tf >= 3 AND word NOT IN (SELECT word FROM stop)")
-def repeated_words_all_blocks(spark, sf_dir):
-    """Words that any block has three times or more: ``repeated_words_map`` for whole documents."""
+def repeated_words_map(spark, sf_dir):
+    """Words that a block has three times or more, through a map of counts inside the row."""
     return _repeated(Archive.of(spark, sf_dir).units)
 
 

@@ -1,4 +1,9 @@
-"""Queries that cover whole tables and query sets where others, by their SQL, take a part."""
+"""Queries cover whole tables and query sets, and their frames work without the operators' subpackage."""
+
+import os
+import shutil
+import subprocess
+import sys
 
 from pyspark.sql import functions as F
 
@@ -7,17 +12,16 @@ from slicetext.functions import text
 from slicetext.plans.archive import Archive
 
 
-def test_repeated_words_of_later_blocks(spark, small):
-    found = entry.queries()["repeated_words_all_blocks"](spark, small).collect()
-    first = entry.queries()["repeated_words_map"](spark, small).collect()
-    assert {tuple(r) for r in found if r["unit_id"] % text.BLOCKS == 0} == {tuple(r) for r in first}
+def test_repeated_words_of_all_blocks(spark, small):
+    found = entry.queries()["repeated_words_map"](spark, small).collect()
     archive = Archive.of(spark, small)
     want = {(r["unit_id"], w, r["words"].count(w)) for r in archive.units.select("unit_id", "words", "vocab").collect() for w in r["vocab"] if r["words"].count(w) >= 3}
-    assert {tuple(r) for r in found} == want and len(found) == len(want) > len(first)
+    assert {tuple(r) for r in found} == want and len(found) == len(want)
+    assert any(r["unit_id"] % text.BLOCKS for r in found)
 
 
 def test_rows_are_asked_all_words(spark, small):
-    found = {r["query_id"]: r for r in entry.queries()["row_sig_candidates_all"](spark, small).collect()}
+    found = {r["query_id"]: r for r in entry.queries()["row_sig_candidates"](spark, small).collect()}
     slices = {r["query_id"]: r for r in entry.queries()["slice_search"](spark, small).collect()}
     assert len(found) == 2000 and found == slices
 
@@ -25,5 +29,26 @@ def test_rows_are_asked_all_words(spark, small):
 def test_addresses_of_the_whole_file(spark, small):
     placed = text.text_file(Archive.of(spark, small).split)
     total = placed.agg(F.sum("byte_len")).first()[0]
-    found = entry.queries()["range_join_whole_file"](spark, small).collect()
+    found = entry.queries()["range_join_bytes"](spark, small).collect()
     assert sorted(r["byte"] for r in found) == list(range(0, total, 997)) and total > 100_000
+
+
+def test_pairs_without_an_answer_stay(spark, small):
+    for name in ("boolean_and", "boolean_or", "boolean_not"):
+        assert entry.queries()[name](spark, small).count() == 500
+
+
+def test_works_without_the_operators(tmp_path):
+    """With the subpackage, its tests and (or not) the pipeline module gone, the library's queries are all there."""
+    root = os.path.dirname(os.path.abspath(entry.__file__))
+    left = {n for n in entry.queries() if not n.startswith("op") and n != "pipeline"}
+    code = "import __spark_entry__ as e; print(*sorted(e.queries())); print(len(e.oracle_sql()))"
+    for i, gone in enumerate((["slicetext/llm", "tests/llm"], ["slicetext/llm", "tests/llm", "corpus_pipeline.py"])):
+        copy = tmp_path / str(i)
+        shutil.copytree(root, copy, ignore=shutil.ignore_patterns(".git", "__pycache__", ".pytest_cache"))
+        for part in gone:
+            path = copy / part
+            (shutil.rmtree if path.is_dir() else os.unlink)(path)
+        said = subprocess.run([sys.executable, "-c", code], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True, timeout=120)
+        assert said.returncode == 0, said.stderr
+        assert set(said.stdout.splitlines()[0].split()) == left
