@@ -10,6 +10,10 @@ more words is the union of the spans of all maximal repeats, their longest is th
 longest repeat, and both are limited. :func:`maximal_repeats` lists the repeats of one
 text interval by interval.
 
+The limits were chosen on labelled documents that pass the base rule: of 3,330 good and
+301 bad ones, repeats of nine or more words cover over a tenth of 18 and 6 (0.5 and 2 %),
+the best such ratio; longer repeats alone tell them no further apart.
+
 Defined cases: null and empty texts have no words, fail the base rule and aren't kept;
 texts of any length are processed whole (a batch holds at least one text and otherwise
 at most ``BATCH_WORDS`` words); repeated rows get the same figures; a null id is kept;
@@ -31,7 +35,7 @@ from pyspark.sql import functions as F
 from slicetext.functions.text import spread
 
 #: Words of a repeat that counts for the method, the share of words that such repeats may cover, and the longest allowed.
-MIN_WORDS, MAX_COVERED, MAX_REPEAT = 20, 0.10, 50
+MIN_WORDS, MAX_COVERED, MAX_REPEAT = 9, 0.10, 30
 #: The base rule's windows.
 WINDOW = 5
 BATCH_WORDS = 400_000
@@ -60,7 +64,8 @@ class Suffixes:
         stop = np.repeat(np.cumsum(lengths), lengths)
         keys = text * (int(ids.max()) + 1) + ids
         order = np.argsort(keys, kind="stable")
-        rank, slots, key, k = np.empty(n, np.int64), np.arange(n), keys[order], 1
+        small = np.int32 if n < 2**31 else np.int64  # a copy of the ranks is kept for each doubling
+        rank, slots, key, k = np.empty(n, small), np.arange(n), keys[order], 1
         levels: list[tuple[int, np.ndarray]] = []
         here = order
         while True:
@@ -74,8 +79,8 @@ class Suffixes:
                 break
             further = here + k
             inside = further < stop[here]
-            follow = np.where(inside, rank[np.minimum(further, n - 1)] + 1, 0)
-            key = rank[here] * (n + 1) + follow
+            follow = np.where(inside, rank[np.minimum(further, n - 1)].astype(np.int64) + 1, 0)
+            key = rank[here].astype(np.int64) * (n + 1) + follow
             sort = np.argsort(key, kind="stable")
             key, here = key[sort], here[sort]
             order[slots] = here
