@@ -5,10 +5,12 @@ the line and of the lines before and after; a 2 x 2 table weighs neighbouring la
 Forward-backward gives each line's marginal of being good, and a document's score is
 their mean weighted by line length in bytes (plus one, so an empty line counts).
 
-Training takes at most ``MAX_DOCS`` labelled documents, those of smallest hash: a
-documented bound that doesn't grow with the input. Their lines carry the document's
-label; weights maximise the conditional likelihood less a ridge. Features are small
-integers a line, made on the executors; only those of the sample reach the driver.
+Training takes at most ``MAX_DOCS`` labelled documents, those of smallest hash, and of
+these, in that order, whole ones that together have at most ``MAX_LINES`` lines:
+documented bounds that don't grow with the input. An id counts once, with the text of
+smallest hash. Their lines carry the document's label; weights maximise the conditional
+likelihood less a ridge. Features are small integers a line, made on the executors; only
+those of the sample reach the driver.
 
 Defined cases: null and empty texts are one empty line and get its score; a text of any
 length is scored whole; repeated documents score alike, repeated labels are averaged
@@ -28,9 +30,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
+from slicetext.llm.common import settle
 
 #: Labelled documents that training reads at most.
 MAX_DOCS = 4000
+#: Lines that training reads at most; a document that would exceed them is passed over.
+MAX_LINES = 1_000_000
 #: Score from which a document is predicted good.
 THRESHOLD = 0.7
 STEPS, RIDGE = 120, 1e-4
@@ -167,20 +172,30 @@ def train(features: list[np.ndarray], labels: list[int], steps: int = STEPS, rid
     return Model(weights, pair)
 
 
-def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", max_docs: int = MAX_DOCS) -> Model:
-    """A model of at most ``max_docs`` of the documents that ``labels`` names."""
+def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", max_docs: int = MAX_DOCS, max_lines: int = MAX_LINES) -> Model:
+    """A model of at most ``max_docs`` of the documents that ``labels`` names, with at most ``max_lines`` lines."""
     known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg((F.avg(label) >= 0.5).cast("int").alias("y"))
     chosen = known.orderBy(F.xxhash64("k"), "k").limit(max_docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            made = [line_features(t.as_py())[0].tobytes() for t in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary()), batch.column(2)], ["k", "f", "y"])
+            for low in range(0, batch.num_rows, 512):
+                part = batch.slice(low, 512)
+                made = [line_features(t.as_py())[0] for t in part.column(2)]
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array([m.tobytes() for m in made], pa.binary()), pa.array(map(len, made), pa.int64()), part.column(3)], ["k", "h", "f", "n", "y"])
 
     kind = docs.schema[key].dataType.simpleString()
-    texts = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), "k")  # at most max_docs rows
-    rows = texts.select("k", "t", "y").mapInArrow(run, f"k {kind}, f binary, y int").collect()
-    rows.sort(key=lambda r: (r["k"], bytes(r["f"])))
+    texts = docs.select(F.col(key).alias("k"), F.xxhash64(text).alias("h"), F.col(text).alias("t")).join(F.broadcast(chosen), "k")  # at most max_docs rows
+    made = texts.select("k", "h", "t", "y").mapInArrow(run, f"k {kind}, h long, f binary, n long, y int")
+    made = settle(made.groupBy("k").agg(F.min_by(F.struct("f", "n", "y"), F.struct("h", "n")).alias("x")).select("k", "x.*"))
+    taken, total = [], 0
+    for r in made.select("k", "n").orderBy(F.xxhash64("k"), "k").collect():  # at most max_docs rows
+        if total + r["n"] <= max_lines:
+            taken.append(r["k"])
+            total += r["n"]
+    taken = made.sparkSession.createDataFrame([(k,) for k in taken], f"k {kind}")
+    rows = made.join(F.broadcast(taken), "k").select("k", "f", "y").collect()  # at most max_lines lines
+    rows.sort(key=lambda r: r["k"])
     return train([np.frombuffer(bytes(r["f"]), np.uint8).reshape(-1, N_OWN) for r in rows], [r["y"] for r in rows])
 
 

@@ -52,3 +52,15 @@ def test_odd_documents(spark, odd, none):
     untaught = line_crf.fit(odd, labels.limit(0))
     assert {r["score"] for r in line_crf.score(odd, untaught).collect()} == {0.5}
     assert line_crf.score(none, model).count() == 0
+
+
+def test_sample_is_bounded_and_counts_an_id_once(spark):
+    docs = spark.createDataFrame([(1, "A fine line of words.")] * 300 + [(1, "other text")] + [(2, "###|||###")] * 3 + [(3, "x\n" * 5000), (4, "Another fine line.")], "doc_id long, text string").repartition(4)
+    labels = spark.createDataFrame([(1, 1), (2, 0), (3, 0), (4, 1), (9, 1)], "doc_id long, quality int")
+    seen = []
+    real, line_crf.train = line_crf.train, lambda features, y, *a: seen.append(([len(f) for f in features], y)) or real(features, y, *a)
+    try:
+        line_crf.fit(docs, labels, max_lines=100)
+    finally:
+        line_crf.train = real
+    assert seen == [([1, 1, 1], [1, 0, 1])]
