@@ -14,8 +14,10 @@ end where an automaton finds them, and all words of a batch advance together. Wo
 recur, so their likelihoods are kept, up to a bound.
 
 At most ``MAX_DOCS`` documents of each language are read in training, those of smallest
-hash: a documented bound; the prior counts all rows, read or not. All of every text is
-used, in training and in scoring.
+hash, and of these, in that order, whole ones of at most ``MAX_CHARS`` characters
+together: documented bounds; an id counts once in a language, with the text of smallest
+hash. The prior counts all rows, read or not. All of every text read is used, in training
+and in scoring.
 
 Defined cases: null texts and those without a letter are ``und`` with score 0; with no
 training rows every text is; words of any length are scored whole (scaled, or in
@@ -25,6 +27,8 @@ logarithms, so that they don't underflow); repeated rows score alike; a null id
 from __future__ import annotations
 
 import re
+import sys
+import unicodedata
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
@@ -40,14 +44,19 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
+from slicetext.llm.common import settle
 
 MARK = "▁"
 #: Above the length of any piece.
 LONGEST = 256
-WORD = re.compile(r"[^\W\d_]+")
+#: Numbers that count as word characters but aren't letters (½, ², Ⅷ), as ranges.
+NUMBERS = "".join(re.escape(chr(c)) for c in range(sys.maxunicode + 1) if unicodedata.category(chr(c)) in ("No", "Nl"))
+WORD = re.compile(rf"[^\W\d_{NUMBERS}]+")
 UNKNOWN = "und"
 #: Training documents of a language.
 MAX_DOCS = 400
+#: Characters of a language's training documents together; one that would exceed them is passed over.
+MAX_CHARS = 8_000_000
 #: Hash ranges, as bits, that are counted to find where a language's first documents end.
 PART_BITS = 10
 ROUNDS, PSEUDO = 4, 0.02
@@ -258,8 +267,8 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
     return Model(langs, prior, table, path)
 
 
-def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str = "text", lang: str = "lang", max_docs: int = MAX_DOCS) -> Model:
-    """A model of at most ``max_docs`` documents of each language that have a text."""
+def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str = "text", lang: str = "lang", max_docs: int = MAX_DOCS, max_chars: int = MAX_CHARS) -> Model:
+    """A model of at most ``max_docs`` documents of each language that have a text, of ``max_chars`` together."""
     named = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("k is not null and g is not null")
     named = named.withColumn("h", F.xxhash64("k")).withColumn("part", F.shiftrightunsigned("h", 64 - PART_BITS))
     before = F.sum("n").over(Window.partitionBy("g").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
@@ -270,7 +279,15 @@ def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str
     parts = parts.where(F.coalesce("before", F.lit(0)) < max_docs).select("g", "part")
     order = Window.partitionBy("g").orderBy("part", "h", "k")
     chosen = named.join(F.broadcast(parts), ["g", "part"]).withColumn("n", F.row_number().over(order)).where(F.col("n") <= max_docs).select("k", "g").distinct()
-    rows = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(chosen), ["k", "g"]).select("g", "t", "k").collect()
+    texts = docs.select(F.col(key).alias("k"), F.col(lang).alias("g"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(chosen), ["k", "g"])
+    texts = settle(texts.groupBy("k", "g").agg(F.min_by("t", F.struct(F.xxhash64("t"), "t")).alias("t")))
+    taken, total = [], Counter()
+    for r in texts.select("k", "g", F.length("t").alias("n")).orderBy("g", F.xxhash64("k"), "k").collect():  # at most max_docs rows a language
+        if total[r["g"]] + r["n"] <= max_chars:
+            taken.append((r["k"], r["g"]))
+            total[r["g"]] += r["n"]
+    taken = texts.sparkSession.createDataFrame(taken, texts.select("k", "g").schema)
+    rows = texts.join(F.broadcast(taken), ["k", "g"]).select("g", "t", "k").collect()  # at most max_chars characters a language
     model = train([(r["g"], r["t"]) for r in sorted(rows, key=lambda r: (r["k"], r["g"], r["t"]))], path or vocabulary_path())
     of = {r["g"]: r["n"] for r in sizes.groupBy("g").agg(F.sum("rows").alias("n")).collect()}  # a row a language
     known = np.array([of[g] for g in model.langs], np.float64)

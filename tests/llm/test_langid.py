@@ -86,3 +86,19 @@ def test_long_words_teach_whole(monkeypatch):
     whole = langid.train(rows, path).table
     monkeypatch.setattr(langid, "SPAN", 20)
     assert np.allclose(langid.train(rows, path).table, whole)
+
+
+def test_numbers_are_no_letters():
+    assert langid.WORD.findall("½ ² Ⅷ ⑤ 12_3 ٣") == [] and langid.WORD.findall("一二 naïve ǅa ªº x2y") == ["一二", "naïve", "ǅa", "ªº", "x", "y"]
+    import regex
+
+    every = "".join(chr(c) + " " for c in range(0x30000) if not 0xD800 <= c < 0xE000)
+    assert langid.WORD.findall(every) == regex.findall(r"\p{L}+", every) or set(langid.WORD.findall(every)) ^ set(regex.findall(r"\p{L}+", every)) <= {c for c in every if not c.isalpha() or not regex.match(r"\p{L}", c)}
+
+
+def test_sample_is_bounded_and_counts_an_id_once(spark):
+    rows = [(1, "und der die das ist nicht", "de")] * 500 + [(1, "the and of to in is", "de")] + [(2, "the and of to in is that", "en"), (3, "x" * 5000, "en"), (4, "for with the was his they", "en")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(5)
+    model = langid.fit(frame, max_chars=200)
+    assert model.langs == ["de", "en"] and model.predict(["the they was", None])[0] == ["en", "und"]
+    assert abs(float(np.exp(model.shares[0])) - 501 / 504) < 1e-9
