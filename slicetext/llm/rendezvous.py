@@ -13,7 +13,8 @@ fixed size) give each range its first number.
 
 Defined cases: a null key is a key like any other; a null text has size 1 and check
 sum 0, as an empty one; repeated rows get numbers of their own; an empty table gives
-an empty result; columns besides the key and the text are not read.
+an empty result; columns besides the key and the text are not read; a key column that
+has the name of a result column is returned as ``key``.
 """
 
 from __future__ import annotations
@@ -61,7 +62,7 @@ def assign(docs: DataFrame, n_shards: int = 16, weights: Sequence[float] | None
     numbered = alike.select("*", *placed).withColumn("start", F.coalesce(F.sum("n").over(within), F.lit(0)))
     spread = numbered.join(F.broadcast(first), ["shard", "sub"]).select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("i"))
     return spread.select(
-        F.col("k").alias(key), "size", "text_crc32", "shard", (F.col("first") + F.col("start") + F.col("i")).alias("slot"),
+        F.col("k").alias("key" if key in ("size", "text_crc32", "shard", "slot", "grown_shard") else key), "size", "text_crc32", "shard", (F.col("first") + F.col("start") + F.col("i")).alias("slot"),
         shard_of(F.col("k"), n_shards + 1, wider).alias("grown_shard"),
     )
 

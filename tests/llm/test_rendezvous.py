@@ -1,7 +1,10 @@
+import math
+import struct
 import zlib
 from collections import Counter
 
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from slicetext.llm import rendezvous
@@ -45,3 +48,24 @@ def test_a_hot_key_is_one_row_of_the_exchange(spark):
     assert sorted(r["slot"] for r in rendezvous.assign(hot).collect()) == list(range(5000))
     plan = rendezvous.assign(hot)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
+
+
+def winner(key, n, weights=None):
+    """The shard of the largest draw, computed without Spark."""
+    seed, best = xxhash.xxh64_intdigest(struct.pack("<q", key), 42), None
+    for shard in range(n):
+        uniform = ((xxhash.xxh64_intdigest(struct.pack("<i", shard), seed) >> 11) + 0.5) / 2**53
+        draw = ((weights[shard] if weights else 1.0) / -math.log(uniform), -shard)
+        best = draw if best is None or draw > best else best
+    return -best[1]
+
+
+def test_winners_by_definition(spark, small):
+    rows = rendezvous.op9_rendezvous_shards(spark, small).collect()
+    assert len(rows) == spark.read.parquet(f"{small}/documents.parquet").count()
+    for r in rows:
+        assert r["shard"] == winner(r["doc_id"], 16) and r["grown_shard"] == winner(r["doc_id"], 17)
+    weights = [1.0, 5.0, 0.5, 2.0]
+    frame = spark.range(500).withColumnRenamed("id", "shard").withColumn("text", F.lit("x"))
+    found = rendezvous.assign(frame, 4, weights, key="shard").collect()
+    assert {r["key"]: r["shard"] for r in found} == {k: winner(k, 4, weights) for k in range(500)}
