@@ -27,8 +27,6 @@ logarithms, so that they don't underflow); repeated rows score alike; a null id
 from __future__ import annotations
 
 import re
-import sys
-import unicodedata
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
@@ -49,9 +47,8 @@ from slicetext.llm.common import settle
 MARK = "▁"
 #: Above the length of any piece.
 LONGEST = 256
-#: Numbers that count as word characters but aren't letters (½, ², Ⅷ), as ranges.
-NUMBERS = "".join(re.escape(chr(c)) for c in range(sys.maxunicode + 1) if unicodedata.category(chr(c)) in ("No", "Nl"))
-WORD = re.compile(rf"[^\W\d_{NUMBERS}]+")
+#: Runs of word characters; those that aren't letters (½, ², Ⅷ) are taken out of the few runs that have some.
+RUN = re.compile(r"[^\W\d_]+")
 UNKNOWN = "und"
 #: Training documents of a language.
 MAX_DOCS = 400
@@ -72,11 +69,19 @@ def vocabulary_path(name: str = "piece_bpe_32k.model") -> str:
     return _tokenizer_assets.path(name)
 
 
+def words_of(text: str) -> list[str]:
+    """The runs of letters of a text, lower-cased."""
+    found = RUN.findall(text.lower())
+    if all(map(str.isalpha, found)):
+        return found
+    return [w for run in found for w in "".join(c if c.isalpha() else " " for c in run).split()]
+
+
 @lru_cache(maxsize=2)
 def automaton(path: str) -> tuple[ahocorasick.Automaton, int]:
     """The pieces that words can use, each with its number times ``LONGEST`` plus its length, and how many there are."""
     model = sentencepiece.SentencePieceProcessor(model_file=path)
-    names = sorted({p for p in (model.id_to_piece(i) for i in range(model.get_piece_size())) if WORD.fullmatch(p.removeprefix(MARK)) or p == MARK})
+    names = sorted({p for p in (model.id_to_piece(i) for i in range(model.get_piece_size())) if p.removeprefix(MARK).isalpha() or p == MARK})
     names = [p for p in names if p == p.lower()]
     found = ahocorasick.Automaton()
     for i, name in enumerate(names):
@@ -209,7 +214,7 @@ class Model:
     def predict(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
         if not self.langs:
             return [UNKNOWN] * len(texts), [0.0] * len(texts)
-        found = [WORD.findall(t.lower()) if t else [] for t in texts]
+        found = [words_of(t) if t else [] for t in texts]
         if len(self.known) > REMEMBERED or self.values is None:
             self.known, self.values = {}, np.zeros((0, len(self.langs)))
         base, known = len(self.known), self.known
@@ -237,7 +242,7 @@ def train(texts: list[tuple[str, str]], path: str, rounds: int = ROUNDS) -> Mode
     rows = Counter(lang for lang, _ in texts)
     words = [Counter() for _ in langs]
     for lang, text in texts:
-        words[langs.index(lang)].update(WORD.findall(text.lower()))
+        words[langs.index(lang)].update(words_of(text))
     every = sorted(set().union(*words)) if langs else []
     _, n = automaton(path)
     table = np.full((n + 1, len(langs)), 1 / n)

@@ -89,11 +89,12 @@ def test_long_words_teach_whole(monkeypatch):
 
 
 def test_numbers_are_no_letters():
-    assert langid.WORD.findall("½ ² Ⅷ ⑤ 12_3 ٣") == [] and langid.WORD.findall("一二 naïve ǅa ªº x2y") == ["一二", "naïve", "ǅa", "ªº", "x", "y"]
     import regex
 
-    every = "".join(chr(c) + " " for c in range(0x30000) if not 0xD800 <= c < 0xE000)
-    assert langid.WORD.findall(every) == regex.findall(r"\p{L}+", every) or set(langid.WORD.findall(every)) ^ set(regex.findall(r"\p{L}+", every)) <= {c for c in every if not c.isalpha() or not regex.match(r"\p{L}", c)}
+    assert langid.words_of("½ ² Ⅷ ⑤ 12_3 ٣") == [] and langid.words_of("一二 naïve ǅa ªº x2y a²b") == ["一二", "naïve", "ǆa", "ªº", "x", "y", "a", "b"]
+    every = "".join(chr(c) + " " for c in range(0x32000) if not 0xD800 <= c < 0xE000)
+    known = [c for c in every.split() if regex.fullmatch(r"\p{L}", c) and c.isalpha() and len(c.lower()) == 1]
+    assert langid.words_of(" ".join(known)) == [c.lower() for c in known]
 
 
 def test_sample_is_bounded_and_counts_an_id_once(spark):
