@@ -60,9 +60,9 @@ ROUNDS, PSEUDO = 4, 0.02
 #: Chance of a character that no piece covers, and the scale of a character, which keeps sums in range.
 STRANGE, SCALE = 1e-7, 16.0
 #: Words whose likelihoods a worker keeps; words longer than this aren't kept.
-REMEMBERED, SHORT = 250_000, 40
+REMEMBERED, SHORT = 100_000, 40
 #: Lattice nodes handled at once.
-NODES = 50_000
+NODES = 20_000
 
 
 def vocabulary_path(name: str = "piece_bpe_32k.model") -> str:
@@ -307,8 +307,8 @@ def predict(docs: DataFrame, model: Model, text: str = "text", into: tuple[str,
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = _own(model)
         for batch in batches:
-            for low in range(0, batch.num_rows, 1024):
-                part = batch.slice(low, 1024)
+            for low in range(0, batch.num_rows, 512):
+                part = batch.slice(low, 512)
                 langs, scores = own.predict(part.column(at).to_pylist())
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*rest, *into])
 
