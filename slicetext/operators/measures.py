@@ -59,7 +59,7 @@ def structures(units: DataFrame, grid: DataFrame) -> dict[str, DataFrame]:
     ``single``: (design_id, slot, n, chain); ``double``: (design_id, slot, code, n,
     chain, record_no, inner_no); ``exact``: the same with the word and where it stands;
     ``inner``: (design_id, slot, inner) with the number of intermediate buckets;
-    ``words``: (word, n, first, at). Pairs of words and units are counted where they
+    ``words``: (word, n, first, at); ``heads``: what the first two are made from. Pairs of words and units are counted where they
     are (a partial count a slot and code), so what is shuffled grows with the directory.
     """
     sizes = F.broadcast(grid.select("design_id", "method", "cap", "rcap"))
@@ -74,7 +74,7 @@ def structures(units: DataFrame, grid: DataFrame) -> dict[str, DataFrame]:
     number = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("first", "at")) - 1
     exact = exact.withColumn("record_no", number).withColumns({"inner_no": F.floor(F.col("record_no") / F.col("rcap")), "chain": F.ceil(F.col("n") / F.col("cap"))})
     inner = double.select("design_id", "slot", "inner_no").unionByName(exact.select("design_id", "slot", "inner_no")).groupBy("design_id", "slot").agg((F.max("inner_no") + 1).alias("inner"))
-    return {"single": single, "double": double, "exact": exact, "inner": inner, "words": words}
+    return {"heads": heads, "single": single, "double": double, "exact": exact, "inner": inner, "words": words}
 
 
 def search_reads(built: dict[str, DataFrame], queries: DataFrame, grid: DataFrame) -> DataFrame:

@@ -61,11 +61,16 @@ def directory(pairs: DataFrame, chain: list[str], capacity: int) -> DataFrame:
     return pairs.groupBy(*chain).agg(F.count("*").alias("n_ptrs")).withColumn("n_buckets", F.ceil(F.col("n_ptrs") / capacity))
 
 
-def records(pairs: DataFrame, design: Design) -> DataFrame:
-    """``(slot, code, record_no, ibucket_no)``: intermediate records in order of first unit, then code."""
+def numbered_codes(pairs: DataFrame) -> DataFrame:
+    """``(slot, code, record_no)``: the codes of a slot in order of first unit, then code."""
     first = pairs.groupBy("slot", "code").agg(F.min("unit_id").alias("first_unit"))
     number = F.row_number().over(Window.partitionBy("slot").orderBy("first_unit", "code")) - 1
-    return first.withColumn("record_no", number).withColumn("ibucket_no", F.floor(F.col("record_no") / design.records_capacity()))
+    return first.select("slot", "code", number.alias("record_no"))
+
+
+def records(pairs: DataFrame, design: Design) -> DataFrame:
+    """``(slot, code, record_no, ibucket_no)``: intermediate records in order of first unit, then code."""
+    return numbered_codes(pairs).withColumn("ibucket_no", F.floor(F.col("record_no") / design.records_capacity()))
 
 
 def word_records(units: DataFrame, design: Design) -> DataFrame:

@@ -6,12 +6,12 @@ from pathlib import Path
 from pyspark.sql import functions as F
 
 from slicetext.functions import text
-from slicetext.operators import postings
+from slicetext.operators import baselines, postings, signatures
 from slicetext.plans.archive import Archive
 from slicetext.plans.design import Design
 from slicetext.sources import readers
 from slicetext.sources.indexsource import IndexSource
-from slicetext.sources.store import Store
+from slicetext.sources.store import CodeStore, SliceStore, Store, WordStore
 from slicetext.streaming import ingest
 
 DESIGN = Design(slots=512, code_bits=0)
@@ -54,7 +54,77 @@ def test_append_equals_build_and_rewrites_nothing(spark, small, tmp_path):
     spark.dataSource.register(IndexSource)
     slot = known[2][0][0]
     seen = spark.read.format("slicetext").option("path", str(tmp_path / "index/sealed")).load()
-    assert seen.where(F.col("slot") == slot).count() == store.sealed(2).where(F.col("slot") == slot).count()
+    want = store.sealed(2).where(F.col("slot") == slot).count()
+    assert seen.where(F.col("slot") == slot).count() == want
+    pruned = spark.read.format("slicetext").option("path", str(tmp_path / "index/sealed")).option("slots", DESIGN.slots).option("ranges", 4).load().where(F.col("slot") == slot)
+    assert pruned.count() == want and pruned.rdd.getNumPartitions() < seen.rdd.getNumPartitions()
+
+
+def thirds(archive):
+    units = archive.units.persist()
+    cut = units.agg(F.percentile_approx("unit_id", [0.3, 0.7])).first()[0]
+    return units, [units.where(F.col("unit_id") <= cut[0]), units.where((F.col("unit_id") > cut[0]) & (F.col("unit_id") <= cut[1])), units.where(F.col("unit_id") > cut[1])]
+
+
+def test_slices_are_appended(spark, small, tmp_path):
+    design = Design(width=97, m=5)
+    archive = Archive.of(spark, small)
+    units, parts = thirds(archive)
+    queries = archive.hits.limit(40)
+    store, before, answers = SliceStore(spark, str(tmp_path / "s"), design), {}, []
+    for part in parts:
+        g = store.append(part)
+        now = prints(tmp_path / "s")
+        assert all(now[k] == v for k, v in before.items())
+        before = now
+        assert store.append(part, g) == g and prints(tmp_path / "s") == now
+        answers.append({tuple(r) for r in store.search(queries).collect()})
+    whole = signatures.numbered(units)
+    want = {tuple(r) for r in signatures.slice_search(signatures.slices(whole, design), whole, queries, design).collect()}
+    assert answers[2] == want and {tuple(r) for r in store.search(queries, 0).collect()} == answers[0]
+    assert store.n_units(2) == units.count() and store.sealed(2).count() == 0  # fewer units than a segment has
+
+
+def test_a_full_segment_is_sealed(spark, tmp_path):
+    store = SliceStore(spark, str(tmp_path / "s"), Design(width=13, m=2))
+    sizes, at = (30_000, 5_000, 100), 0
+    for size in sizes:
+        store.append(spark.range(at, at + size).select(F.col("id").alias("unit_id"), F.array(F.concat(F.lit("w"), F.pmod("id", F.lit(3)).cast("string"))).alias("vocab")))
+        at += size
+    assert {r[0] for r in store.sealed(2).select("segment").distinct().collect()} == {1} and {r[0] for r in store.hot(2).select("segment").distinct().collect()} == {2}
+    assert {r[0] for r in store._read("sealed", "segment long", 2).select("generation").distinct().collect()} == {1}
+    asked = spark.createDataFrame([(0, "w1")], "query_id long, word string")
+    assert {r["unit_id"] for r in store.search(asked).collect()} >= set(range(1, at, 3))
+    assert store.search(asked, 0).agg(F.max("unit_id")).first()[0] < 30_000
+
+
+def test_words_and_codes_are_appended(spark, small, tmp_path):
+    design = Design(slots=64, code_bits=8, posting_bucket=20, record_bucket=76)
+    archive = Archive.of(spark, small)
+    units, parts = thirds(archive)
+    queries = archive.hits.limit(60)
+    words, codes, before = WordStore(spark, str(tmp_path / "w"), design), CodeStore(spark, str(tmp_path / "c"), design), {}
+    for i, part in enumerate(parts):
+        words.append(part)
+        codes.append(postings.double_pairs(part, design), part.count())
+        now = prints(tmp_path)
+        assert all(now[k] == v for k, v in before.items())
+        before = now
+        seen = units.where(F.col("unit_id") <= part.agg(F.max("unit_id")).first()[0])
+        assert {tuple(r) for r in words.search(queries).collect()} == {tuple(r) for r in baselines.scan(seen, queries).collect()}
+        assert i or words.append(part, 0) == 0 and prints(tmp_path) == now
+    recs = postings.word_records(units, design)
+    assert sorted(tuple(r) for r in words.records().select("slot", "code", "record_no", "at_unit", "at_ordinal").collect()) == sorted(tuple(r) for r in recs.select("slot", "code", "record_no", "at_unit", "at_ordinal").collect())
+    whole = postings.records(postings.double_pairs(units, design), design)
+    got = {(r["slot"], r["code"]): r["record_no"] for r in codes.records().collect()}
+    assert set(got) == {(r["slot"], r["code"]) for r in whole.collect()}
+    by = {}
+    for (slot, _), n in got.items():
+        by.setdefault(slot, []).append(n)
+    assert all(sorted(n) == list(range(len(n))) for n in by.values())
+    word = queries.first()["word"]
+    assert {r[0] for r in codes.search(word).collect()} >= {r[0] for r in units.where(F.array_contains("vocab", word)).select("unit_id").collect()}
+    assert codes.records(0).count() < codes.records(2).count() and words.search(queries, 0).count() < words.search(queries).count()
 
 
 def test_stream_equals_batch(spark, small, tmp_path):
