@@ -40,8 +40,8 @@ def method_of(orientation: str, compressed: bool, m: int, codes: bool = False, e
 class Index:
     """A method over units, with its tables by name."""
 
-    def __init__(self, method: str, design: Design, units: DataFrame, places: Callable | None = None):
-        self.method, self.design, self.places = method, design, places
+    def __init__(self, method: str, design: Design, units: DataFrame, places: Callable | None = None, common: frozenset[str] = frozenset()):
+        self.method, self.design, self.places, self.common = method, design, places, common
         if method == ROWS:
             self.units = units
             self.tables = {"rows": signatures.row_signatures(units, design, places)}
@@ -82,8 +82,12 @@ class Index:
             return postings.exact_search(t["postings"], t["intermediate"], self.units, queries, d)
         return found.join(baselines.scan(self.units, queries), ["query_id", "unit_id"], "left_semi") if verify else found
 
+    def is_common(self, word: str) -> bool:
+        """Whether a word is on the stop list, so that no answer to it says anything."""
+        return word.lower() in self.common
+
     def search(self, word: str, verify: bool = False) -> DataFrame:
-        """``(unit_id)`` for one word, lower-cased."""
+        """``(unit_id)`` for one word, lower-cased; common words aren't indexed (:meth:`is_common`)."""
         asked = self.units.sparkSession.createDataFrame([(0, word.lower())], "query_id long, word string")
         return self.search_many(asked, verify).select("unit_id")
 
@@ -116,7 +120,8 @@ class TextArchive:
         return Archive(text.tokenize(self.docs), width=self.width, stops=self.n_stops)
 
     def index(self, method: str, design: Design | None = None, places: Callable | None = None) -> Index:
-        return Index(method, design or Design(code_bits=0 if method == SINGLE else 8), self.archive().units, places)
+        archive = self.archive()
+        return Index(method, design or Design(code_bits=0 if method == SINGLE else 8), archive.units, places, frozenset(archive.stops))
 
 
 @udtf(returnType="seq: bigint")

@@ -63,11 +63,16 @@ def whole(tokens: DataFrame) -> DataFrame:
     return tokens.select(F.col("doc_id").alias("unit_id"), "doc_id", F.lit(0).alias("block_no"), "words")
 
 
+def unit_id(doc: Column, block: Column) -> Column:
+    """The id of a block of a document; more blocks than ids are set aside for are an error, not another document's."""
+    return F.when(block < BLOCKS, doc * BLOCKS + block).otherwise(F.raise_error(F.lit(f"a document has more than {BLOCKS} blocks")).cast("long"))
+
+
 def blocks_by_words(tokens: DataFrame, width: int = BLOCK_WORDS) -> DataFrame:
     """Logical blocks of ``width`` words; a document without words has none."""
     starts = F.sequence(F.lit(0), F.size("words") - 1, F.lit(width))
     cut = tokens.where(F.size("words") > 0).select("doc_id", F.posexplode(F.transform(starts, lambda s: F.slice(F.col("words"), s + 1, width))).alias("block_no", "words"))
-    return cut.select((F.col("doc_id") * BLOCKS + F.col("block_no")).alias("unit_id"), "doc_id", "block_no", "words")
+    return cut.select(unit_id(F.col("doc_id"), F.col("block_no")).alias("unit_id"), "doc_id", "block_no", "words")
 
 
 def blocks_by_distinct(tokens: DataFrame, stops: list[str], distinct: int = BLOCK_DISTINCT) -> DataFrame:
@@ -98,7 +103,7 @@ def blocks_by_distinct(tokens: DataFrame, stops: list[str], distinct: int = BLOC
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(numbers, pa.int32()), pa.array(blocks, pa.list_(pa.string()))], ["doc_id", "block_no", "words"])
 
     made = tokens.select(F.col("doc_id").cast("long"), "words").mapInArrow(run, "doc_id long, block_no int, words array<string>")
-    return made.select((F.col("doc_id") * BLOCKS + F.col("block_no")).alias("unit_id"), "doc_id", "block_no", "words")
+    return made.select(unit_id(F.col("doc_id"), F.col("block_no")).alias("unit_id"), "doc_id", "block_no", "words")
 
 
 def unit_vocab(units: DataFrame, stops: list[str]) -> DataFrame:

@@ -487,6 +487,24 @@ def dense_hashing(spark, sf_dir):
     return pairs.agg(F.lit(slots).cast("long").alias("slots"), F.count_distinct("slot").alias("used"), r6(F.count("*") / slots / n["n_units"]).alias("false_drop"))
 
 
+LEVELS_OF_TREE = "greatest(1, ceil(ln(greatest(2, (SELECT vocabulary FROM coll))) / ln(greatest(2.0, 0.7 * 1024 / 12.0))))"
+
+
+@query(f"""WITH {U}, {sqltext.sizes()}, {Q}, df AS (SELECT word, count(*) AS df FROM vw GROUP BY word)
+SELECT q.kind, CAST({LEVELS_OF_TREE} AS BIGINT) AS levels, round(avg({LEVELS_OF_TREE} + ceil(coalesce(df.df, 0) * 4 / 1024)), 6) AS reads,
+  round(100 * ((SELECT sum(strlen(word) + 5) / 0.7 + sum(4 * df) FROM df)) / (SELECT n_units * mean_bytes FROM coll), 6) AS space_pct FROM q LEFT JOIN df USING (word) GROUP BY q.kind""")
+def tree_reads(spark, sf_dir):
+    """A tree over the stored words, for comparison: a page a level, then the word's list; pages 70 % full."""
+    archive = Archive.of(spark, sf_dir)
+    n = archive.size
+    levels = baselines.tree_levels(n["vocabulary"])
+    counts = baselines.inverted_sizes(archive.units)
+    space = counts.agg((100 * (F.sum(F.octet_length("word") + 5) / 0.7 + F.sum(4 * F.col("df"))) / (n["n_units"] * n["mean_bytes"])).alias("space"))
+    found = asked(archive, spark, sf_dir).join(counts.select("word", "df"), "word", "left").withColumn("df", F.coalesce("df", F.lit(0)))
+    reads = found.groupBy("kind").agg(r6(F.avg(levels + F.ceil(F.col("df") * 4 / 1024))).alias("reads"))
+    return reads.crossJoin(F.broadcast(space)).select("kind", F.lit(levels).cast("long").alias("levels"), "reads", r6("space").alias("space_pct"))  # one row beside two
+
+
 # --- curves over the size of the directory ---------------------------------------------------------
 
 #: Directories from about a hundredth of a word's slot each to more slots than words.
