@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import settle
+from slicetext.llm.common import begins, keeps, settle
 
 MARK = "▁"
 #: Above the length of any piece.
@@ -305,6 +305,7 @@ def predict(docs: DataFrame, model: Model, text: str = "text", into: tuple[str,
     at = rest.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begins("langid")
         own = _own(model)
         for batch in batches:
             for low in range(0, batch.num_rows, 512):
@@ -318,8 +319,14 @@ def predict(docs: DataFrame, model: Model, text: str = "text", into: tuple[str,
 _kept: dict[str, tuple[bytes, Model]] = {}
 
 
+def _forget() -> None:
+    _kept.clear()
+    automaton.cache_clear()
+
+
 def _own(model: Model) -> Model:
     """The worker's copy of a model, with the words it has met in earlier tasks."""
+    keeps("langid", _forget)
     mark = model.table.tobytes() + model.shares.tobytes()
     if "model" not in _kept or _kept["model"][0] != mark:
         _kept["model"] = (mark, model)

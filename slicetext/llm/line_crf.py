@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import settle
+from slicetext.llm.common import begins, settle
 
 #: Labelled documents that training reads at most.
 MAX_DOCS = 4000
@@ -205,6 +205,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", into: str = "score"
     at = rest.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begins("line_crf")
         for batch in batches:
             for low in range(0, batch.num_rows, 512):
                 part = batch.slice(low, 512)

@@ -47,7 +47,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import settle
+from slicetext.llm.common import begins, keeps, settle
 
 CAPACITY = 2048
 END = 0
@@ -110,6 +110,8 @@ def tokenized(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None
     path = path or vocabulary_path()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begins("packing")
+        keeps("packing", words.cache_clear)
         own = words(path)
         end = np.array([END], np.uint32).tobytes()
         for batch in batches:
