@@ -52,6 +52,16 @@ def settle(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def tidy(spark: SparkSession) -> None:
+    """Let the cleaner remove shuffles and settled copies that nothing refers to any more.
+
+    Spark does so only after the driver's memory is next collected, which on a driver
+    with little to do comes long after the disks are full. No result depends on it.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def components(edges: DataFrame) -> DataFrame:
     """Connected components of ``edges(u, v)``: ``(node, root)`` for every node with an edge.
 

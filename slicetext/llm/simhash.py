@@ -36,7 +36,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import components, settle
+from slicetext.llm.common import components, settle, tidy
 
 #: Classes of a bucket up to which it is joined with itself.
 DENSE = 64
@@ -113,6 +113,7 @@ def links(classes: DataFrame, max_bits: int = 2, m: int = 5, dense: int = DENSE,
     first = shared(classes.select(*by, "fp", F.explode(F.array(*(keyed(i, 0, leading) for i in range(m)))).alias("x")).select(*by, "fp", "x.*"))
     longer = F.array(*(F.array(*(keyed(i, j + 1, [*leading, *(n for n in loose if n != out)]) for j, out in enumerate(loose or [m]))) for i in range(m)))
     crowded = first.where(F.col("n") > dense).select(*by, "fp", F.explode(F.element_at(longer, F.col("i") + 1)).alias("x")).select(*by, "fp", "x.*")
+    tidy(classes.sparkSession)
     second = shared(crowded)
 
     ball = F.col("n") > dense if max_bits == 2 else F.lit(False)
