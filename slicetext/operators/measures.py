@@ -8,11 +8,18 @@ pointer followed, one for each bucket of the chain.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import hashlib
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark import TaskContext
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions import hashing
-from slicetext.operators.postings import RANGE
+from slicetext.functions.held import hold_too
 from slicetext.plans.design import DOUBLE, EXACT, SINGLE, Design
 
 
@@ -31,50 +38,122 @@ def _keyed(words: DataFrame, grid: DataFrame) -> DataFrame:
     return both.withColumns({"slot": hashing.slot(F.col("word"), F.col("slots")), "code": hashing.code(F.col("word"), F.col("code_bits"))})
 
 
-def _reached(units: DataFrame, grid: DataFrame, distinct: bool = True) -> DataFrame:
-    """``(design_id, slot, code, unit_id)``: where each unit's words go in the one- and two-level designs.
-
-    Every word is hashed once, whatever the number of designs, and made distinct in the
-    row; ``distinct`` off keeps a row a word.
+def _spelled(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, pa.DictionaryArray]:
+    """Units of a batch in order of id, the row of each of their words, and the words."""
+    batch = batch.take(pa.array(np.argsort(batch.column(0).to_numpy(), kind="stable")))
+    rows = np.repeat(np.arange(batch.num_rows), pc.list_value_length(batch.column(1)).to_numpy(zero_copy_only=False))
+    return batch.column(0).to_numpy(), rows, batch.column(1).flatten().dictionary_encode()
+
+
+class _Chains:
+    """What a span of units puts into the chains of one design: keys in order with counts, and ranks that are charged again."""
+
+    def __init__(self) -> None:
+        self.keys, self.held, self.again = np.zeros(0, np.int64), np.zeros((3, 0), np.int64), []
+
+    def add(self, ids: np.ndarray, rows: np.ndarray, keys: np.ndarray) -> None:
+        """Later units: ``keys`` of the words of each row."""
+        both = np.sort(keys * len(ids) + rows)
+        starts = np.flatnonzero(np.diff(both, prepend=-1))
+        words, key, row = np.diff(starts, append=len(both)), both[starts] // len(ids), both[starts] % len(ids)
+        heads = np.flatnonzero(np.diff(key, prepend=-1))
+        n = np.diff(heads, append=len(key))
+        made = np.stack([n, np.add.reduceat(words, heads) if len(heads) else n, ids[row[heads]]])
+        at = np.searchsorted(self.keys, key[heads])
+        known = np.append(self.keys, -1)[at] == key[heads]
+        before = np.where(known, np.append(self.held[0], 0)[at], 0)
+        rank = np.arange(len(key)) - np.repeat(heads, n) + np.repeat(before, n)
+        more = words > 1
+        self.again.append((key[more], rank[more], words[more] - 1))
+        self.held[:2, at[known]] += made[:2, known]
+        self.keys = np.append(self.keys, key[heads][~known])
+        order = np.argsort(self.keys, kind="stable")
+        self.keys, self.held = self.keys[order], np.concatenate([self.held, made[:, ~known]], axis=1)[:, order]
+
+    def rows(self, design: int, bits: int, span: int) -> Iterator[pa.RecordBatch]:
+        key, rank, more = (np.concatenate(x) for x in zip(*self.again, strict=True)) if self.again else (np.zeros(0, np.int64),) * 3
+        order = np.argsort(key, kind="stable")
+        key, rank, more = key[order], rank[order], more[order]
+        for low in range(0, len(self.keys), 1 << 16):
+            keys, held = self.keys[low : low + (1 << 16)], self.held[:, low : low + (1 << 16)]
+            ends = np.append(np.searchsorted(key, keys), np.searchsorted(key, keys[-1], "right"))
+            lists = [pa.ListArray.from_arrays(pa.array((ends - ends[0]).astype(np.int32)), pa.array(x[ends[0] : ends[-1]])) for x in (rank, more)]
+            alike = [pa.array(np.full(len(keys), x, np.int32)) for x in (design, span)]
+            yield pa.RecordBatch.from_arrays([alike[0], pa.array(keys >> bits), pa.array(keys & ((1 << bits) - 1)), alike[1], *map(pa.array, held), *lists], [*SPANS])
+
+
+SPANS = {"design_id": "int", "slot": "long", "code": "long", "span": "int", "n": "long", "words": "long", "first": "long", "ranks": "array<long>", "more": "array<long>"}
+
+
+def spans(units: DataFrame, grid: DataFrame) -> DataFrame:
+    """Chains of the one- and two-level designs by spans of units, spans and units inside them in order.
+
+    ``n`` units and ``words`` words of theirs reach the chain, ``first`` being the first.
+    A unit that several words bring to a chain is in ``ranks`` (its place in the chain
+    inside the span) with as many words as there are besides one (``more``). Each word
+    of a batch is hashed once, whatever the number of designs, and words are counted
+    before anything but the units themselves is shuffled.
     """
-    designs = [r for r in grid.collect() if r["method"] != EXACT]  # a few rows
-    hashed = units.select("unit_id", F.transform("vocab", hashing.raw).alias("h"))
-    place = lambda r: lambda h: F.struct(F.lit(r["design_id"]).alias("design_id"), F.pmod(h["a"], F.lit(r["slots"])).alias("slot"), (F.pmod(h["b"], F.lit(1 << r["code_bits"])) if r["method"] == DOUBLE else F.lit(0).cast("long")).alias("code"))
-    parts = [F.transform("h", place(r)) for r in designs]
-    if not parts:
-        return units.sparkSession.createDataFrame([], "design_id int, slot long, code long, unit_id long")
-    return hashed.select("unit_id", F.explode(F.concat(*(F.array_distinct(x) if distinct else x for x in parts))).alias("x")).select("x.*", "unit_id")
+    designs = [(r["design_id"], r["slots"], r["code_bits"] if r["method"] == DOUBLE else 0) for r in grid.collect() if r["method"] != EXACT]  # a few rows
+    schema = ", ".join(f"{c} {t}" for c, t in SPANS.items())
+    if not designs:
+        return units.sparkSession.createDataFrame([], schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [_Chains() for _ in designs]
+        for batch in batches:
+            ids, rows, words = _spelled(batch)
+            sums = b"".join(hashlib.md5(w).digest()[:8] for w in words.dictionary.cast(pa.binary()).to_pylist())
+            a, b = np.frombuffer(sums, ">u4").astype(np.int64).reshape(-1, 2)[words.indices.to_numpy()].T
+            for chains, (_, slots, bits) in zip(held, designs, strict=True):
+                chains.add(ids, rows, (a % slots << bits) + b % (1 << bits))
+        for chains, (design, _, bits) in zip(held, designs, strict=True):
+            yield from chains.rows(design, bits, TaskContext.get().partitionId())
+
+    ordered = units.select("unit_id", "vocab").repartitionByRange("unit_id").sortWithinPartitions("unit_id")
+    return ordered.mapInArrow(run, schema)
 
 
 def word_counts(units: DataFrame) -> DataFrame:
-    """``(word, n, first, at)``: units of each word, and where it stands first."""
-    placed = units.select("unit_id", F.explode(F.transform("vocab", lambda w: F.struct(w.alias("word"), F.array_position("words", w).alias("at")))).alias("x"))
-    firsts = placed.groupBy(F.col("x.word").alias("word")).agg(F.count("*").alias("n"), F.min(F.struct("unit_id", F.col("x.at").alias("at"))).alias("f"))
-    return firsts.select("word", "n", F.col("f.unit_id").alias("first"), F.col("f.at").alias("at"))
+    """``(word, n, first, at)``: units of each word, the first one, and its place among that one's words (in order of the text)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            ids, rows, words = _spelled(batch)
+            codes, n = words.indices.to_numpy(), len(words.dictionary)
+            where = np.zeros(n, np.int64)
+            where[codes[::-1]] = np.arange(len(codes))[::-1]
+            row = rows[where]
+            at = where - np.searchsorted(rows, row) + 1
+            yield pa.RecordBatch.from_arrays([words.dictionary, pa.array(np.bincount(codes, minlength=n)), pa.array(ids[row]), pa.array(at)], ["word", "n", "first", "at"])
+
+    made = units.select("unit_id", "vocab").mapInArrow(run, "word string, n long, first long, at long")
+    return made.groupBy("word").agg(F.sum("n").alias("n"), F.min("first").alias("first"), F.min_by("at", "first").alias("at"))
 
 
 def structures(units: DataFrame, grid: DataFrame) -> dict[str, DataFrame]:
     """Chains and records of every design.
 
-    ``single``: (design_id, slot, n, chain); ``double``: (design_id, slot, code, n,
-    chain, record_no, inner_no); ``exact``: the same with the word and where it stands;
+    ``single``: (design_id, slot, n, words, cap, chain); ``double``: (design_id, slot, code, n,
+    words, cap, chain, record_no, inner_no); ``exact``: the same with the word and where it stands;
     ``inner``: (design_id, slot, inner) with the number of intermediate buckets;
-    ``words``: (word, n, first, at); ``heads``: what the first two are made from. Pairs of words and units are counted where they
-    are (a partial count a slot and code), so what is shuffled grows with the directory.
+    ``words``: (word, n, first, at); ``heads``: what the first two are made from, kept
+    with ``spans``, ``words``, ``double`` and ``exact`` while their units are, since all are read several times.
     """
     sizes = F.broadcast(grid.select("design_id", "method", "cap", "rcap"))
-    heads = _reached(units, grid).groupBy("design_id", "slot", "code").agg(F.count("*").alias("n"), F.min("unit_id").alias("first")).join(sizes, "design_id")
-    heads = heads.withColumn("chain", F.ceil(F.col("n") / F.col("cap")))
-    single = heads.where(F.col("method") == SINGLE).select("design_id", "slot", "n", "chain")
+    parts = hold_too(spans(units, grid))
+    heads = parts.groupBy("design_id", "slot", "code").agg(F.sum("n").alias("n"), F.sum("words").alias("words"), F.min("first").alias("first")).join(sizes, "design_id")
+    heads = hold_too(heads.withColumn("chain", F.ceil(F.col("n") / F.col("cap"))))
+    single = heads.where(F.col("method") == SINGLE).select("design_id", "slot", "n", "words", "cap", "chain")
     number = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("first", "code")) - 1
-    double = heads.where(F.col("method") == DOUBLE).withColumn("record_no", number).withColumn("inner_no", F.floor(F.col("record_no") / F.col("rcap"))).drop("method")
+    double = hold_too(heads.where(F.col("method") == DOUBLE).withColumn("record_no", number).withColumn("inner_no", F.floor(F.col("record_no") / F.col("rcap"))).drop("method"))
 
-    words = word_counts(units)
+    words = hold_too(word_counts(units))
     exact = _keyed(words, grid.where(F.col("method") == EXACT))
     number = F.row_number().over(Window.partitionBy("design_id", "slot").orderBy("first", "at")) - 1
-    exact = exact.withColumn("record_no", number).withColumns({"inner_no": F.floor(F.col("record_no") / F.col("rcap")), "chain": F.ceil(F.col("n") / F.col("cap"))})
+    exact = hold_too(exact.withColumn("record_no", number).withColumns({"inner_no": F.floor(F.col("record_no") / F.col("rcap")), "chain": F.ceil(F.col("n") / F.col("cap"))}))
     inner = double.select("design_id", "slot", "inner_no").unionByName(exact.select("design_id", "slot", "inner_no")).groupBy("design_id", "slot").agg((F.max("inner_no") + 1).alias("inner"))
-    return {"heads": heads, "single": single, "double": double, "exact": exact, "inner": inner, "words": words}
+    return {"spans": parts, "heads": heads, "single": single, "double": double, "exact": exact, "inner": inner, "words": words}
 
 
 def search_reads(built: dict[str, DataFrame], queries: DataFrame, grid: DataFrame) -> DataFrame:
@@ -133,34 +212,36 @@ def space(levels: DataFrame, grid: DataFrame) -> DataFrame:
     return page.groupBy("design_id", "method").agg(F.sum(pages).alias("space_pages"))
 
 
-def insertions(built: dict[str, DataFrame], units: DataFrame, grid: DataFrame, n_units: int, span: int = RANGE) -> DataFrame:
+def _walked(n: Column, cap: Column) -> Column:
+    """Buckets that ``n`` pointers in turn find before them in a chain."""
+    whole, rest = F.floor((n - 1) / cap), F.pmod(n - 1, cap)
+    return cap * whole * (whole + 1) / 2 + rest * (whole + 1)
+
+
+def insertions(built: dict[str, DataFrame], grid: DataFrame, n_units: int) -> DataFrame:
     """``(design_id, method, as_was, final)``: accesses an arriving unit needs, averaged over all units.
 
     Each distinct word reads the directory, the intermediate buckets up to its record's
     (and, for exact words, the word that the record points to) and its chain, and writes
     once. ``final`` charges the chain as it is in the end; ``as_was`` as long as it was
-    when the unit arrived, units arriving in order. Pointers are ranked inside ranges of
-    ``span`` units, after what earlier ranges hold, so no chain is one task.
+    when the unit arrived, units arriving in order: that is a sum over the places of a
+    chain, whatever units are there, and only words that share a chain with another word
+    of their unit are ranked (inside a span, after what earlier spans hold).
     """
-    chain, cap = ["design_id", "slot", "code"], F.broadcast(grid.select("design_id", "method", "cap"))
-    part = F.floor(F.col("unit_id") / span).alias("span")
-    sums = _reached(units, grid).groupBy(*chain, part).agg(F.count("*").alias("n"))
+    c, chain = F.col, ["design_id", "slot", "code"]
     earlier = Window.partitionBy(*chain).orderBy("span").rowsBetween(Window.unboundedPreceding, -1)
-    first = sums.select(*chain, "span", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("first"))
-    rank = F.dense_rank().over(Window.partitionBy(*chain, "span").orderBy("unit_id")) - 1
-    ranked = _reached(units, grid, distinct=False).select(*chain, part, "unit_id").withColumn("rank", rank).join(first, [*chain, "span"]).join(cap, "design_id")
-    ranked = ranked.select(*chain, "method", F.ceil((F.col("first") + F.col("rank")) / F.col("cap")).alias("chain"))
-    walked = ranked.groupBy(*chain, "method").agg(F.count("*").alias("words"), F.sum("chain").alias("chains")).join(built["double"].select(*chain, "inner_no"), chain, "left")
-    was = walked.groupBy("design_id").agg((F.sum(F.col("words") * F.when(F.col("method") == SINGLE, F.lit(2)).otherwise(3 + F.col("inner_no")) + F.col("chains")) / n_units).alias("as_was"))
-    whole, rest = F.floor((F.col("n") - 1) / F.col("cap")), F.pmod(F.col("n") - 1, F.col("cap"))
+    placed = built["spans"].select("design_id", "ranks", "more", F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("before")).where(F.size("ranks") > 0)
+    placed = placed.join(F.broadcast(grid.select("design_id", "cap")), "design_id")
+    again = F.aggregate(F.zip_with("ranks", "more", lambda r, m: F.ceil((c("before") + r) / c("cap")) * m), F.lit(0).cast("long"), lambda s, x: s + x)
+    again = placed.groupBy("design_id").agg(F.sum(again).alias("again"))
+    ends = built["single"].select("design_id", "n", "words", "cap", "chain", F.lit(2).cast("long").alias("fixed"))
+    ends = ends.unionByName(built["double"].select("design_id", "n", "words", "cap", "chain", (3 + c("inner_no")).alias("fixed")))
+    ends = ends.groupBy("design_id").agg(F.sum(c("words") * c("fixed") + _walked(c("n"), c("cap"))).alias("once"), (F.sum(c("words") * (c("fixed") + c("chain"))) / n_units).alias("final"))
+    ends = ends.join(again, "design_id", "left").select("design_id", ((c("once") + F.coalesce("again", F.lit(0))) / n_units).alias("as_was"), "final")
     exact = built["exact"].groupBy("design_id").agg(
-        (F.sum(F.col("n") * (4 + F.col("inner_no")) + F.col("cap") * whole * (whole + 1) / 2 + rest * (whole + 1)) / n_units).alias("as_was"), (F.sum(F.col("n") * (4 + F.col("inner_no") + F.col("chain"))) / n_units).alias("final"),
+        (F.sum(c("n") * (4 + c("inner_no")) + _walked(c("n"), c("cap"))) / n_units).alias("as_was"), (F.sum(c("n") * (4 + c("inner_no") + c("chain"))) / n_units).alias("final"),
     )
-    keyed = _keyed(built["words"].select("word", "n"), grid.where(F.col("method") != EXACT)).withColumn("code", F.when(F.col("method") == DOUBLE, F.col("code")).otherwise(F.lit(0)))
-    ends = built["single"].select("design_id", "slot", F.lit(0).cast("long").alias("code"), (2 + F.col("chain")).alias("cost")).unionByName(built["double"].select(*chain, (3 + F.col("inner_no") + F.col("chain")).alias("cost")))
-    final = keyed.join(ends, chain).groupBy("design_id").agg((F.sum(F.col("n") * F.col("cost")) / n_units).alias("final"))
-    both = was.join(final, "design_id").select("design_id", "as_was", "final").unionByName(exact)
-    return F.broadcast(grid.select("design_id", "method")).join(both, "design_id").select("design_id", "method", "as_was", "final")
+    return F.broadcast(grid.select("design_id", "method")).join(ends.unionByName(exact), "design_id").select("design_id", "method", "as_was", "final")
 
 
 def relative_error(model: DataFrame, measured: DataFrame) -> DataFrame:
