@@ -83,6 +83,6 @@ def test_levels_share_one_count(spark, small):
 def test_slot_load_keeps_no_units(spark, small):
     held.hold(spark.range(1))
     experiments.QUERIES["slot_load"](spark, small).collect()
-    assert len(held._held) == 1  # the units of the whole table were kept for a count of words
+    assert [f.columns for f in held._held] == [["word", "tf"]]  # the units of the whole table were kept for a count of words
     archive = Archive.of(spark, small)
     assert {r["word"] for r in text.vocabulary(archive.tokens, archive.stops).collect()} == {r["word"] for r in archive.words.collect()}
