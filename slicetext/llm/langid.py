@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import begins, keeps, settle
+from slicetext.llm.common import begins, freed, keeps, settle
 
 MARK = "▁"
 #: Above the length of any piece.
@@ -294,6 +294,7 @@ def fit(docs: DataFrame, path: str | None = None, key: str = "doc_id", text: str
     taken = texts.sparkSession.createDataFrame(taken, texts.select("k", "g").schema)
     rows = texts.join(F.broadcast(taken), ["k", "g"]).select("g", "t", "k").collect()  # at most max_chars characters a language
     model = train([(r["g"], r["t"]) for r in sorted(rows, key=lambda r: (r["k"], r["g"], r["t"]))], path or vocabulary_path())
+    automaton.cache_clear()  # predictions have theirs in the workers
     of = {r["g"]: r["n"] for r in sizes.groupBy("g").agg(F.sum("rows").alias("n")).collect()}  # a row a language
     known = np.array([of[g] for g in model.langs], np.float64)
     return replace(model, shares=np.log(known / max(1.0, known.sum())))
@@ -304,6 +305,7 @@ def predict(docs: DataFrame, model: Model, text: str = "text", into: tuple[str,
     rest = [c for c in docs.columns if c not in into]
     at = rest.index(text)
 
+    @freed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begins("langid")
         own = _own(model)

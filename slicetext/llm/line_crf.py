@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import begins, settle
+from slicetext.llm.common import begins, freed, settle
 
 #: Labelled documents that training reads at most.
 MAX_DOCS = 4000
@@ -177,7 +177,9 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg((F.avg(label) >= 0.5).cast("int").alias("y"))
     chosen = known.orderBy(F.xxhash64("k"), "k").limit(max_docs)
 
+    @freed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        begins("line_crf")
         for batch in batches:
             for low in range(0, batch.num_rows, 512):
                 part = batch.slice(low, 512)
@@ -204,6 +206,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", into: str = "score"
     rest = [c for c in docs.columns if c != into]
     at = rest.index(text)
 
+    @freed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begins("line_crf")
         for batch in batches:

@@ -47,7 +47,7 @@ from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from slicetext.functions.text import spread
-from slicetext.llm.common import begins, keeps, settle
+from slicetext.llm.common import begins, freed, keeps, settle
 
 CAPACITY = 2048
 END = 0
@@ -109,6 +109,7 @@ def tokenized(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None
     """``(key, piece, start, length, ids_crc32)`` for every piece of every text."""
     path = path or vocabulary_path()
 
+    @freed
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         begins("packing")
         keeps("packing", words.cache_clear)
@@ -337,6 +338,7 @@ def packed(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, k
     ranked = pieces.withColumn("rank", F.row_number().over(within) - 1).join(F.broadcast(first), ["length", "sub"])
     ranked = ranked.select(key, "piece", "start", "length", "ids_crc32", (F.col("first") + F.col("rank")).alias("rank"))
 
+    @freed
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             length, rank = batch.column(3).to_numpy(), batch.column(5).to_numpy()

@@ -1,8 +1,9 @@
 import importlib
 
+import pyarrow as pa
 import pytest
 
-from slicetext.llm import langid, line_crf, packing
+from slicetext.llm import common, langid, line_crf, packing
 from tests.llm.test_simhash_groups import roots
 
 
@@ -50,3 +51,35 @@ def test_run_and_odd_documents(spark, small, pipeline, odd, none):
         for _, stage in pipeline.STAGES:
             assert stage(spark, docs, small).count() >= 0
     assert pipeline.ORACLE_SQL is None
+
+
+def test_workers_get_small_batches(spark, small, pipeline):
+    """Every stage holds what goes to a Python worker at once to a few rows, and leaves a smaller setting alone."""
+    docs, before = spark.read.parquet(f"{small}/documents.parquet"), spark.conf.get(common.BATCH_SETTING)
+    rows = spark.range(0, 5000, 1, 1)
+    sizes = lambda batches: (pa.RecordBatch.from_arrays([pa.array([b.num_rows])], ["n"]) for b in batches)
+
+    def seen():
+        found = [r["n"] for r in rows.mapInArrow(sizes, "n long").collect()]
+        return max(found) if sum(found) == 5000 else None
+
+    try:
+        for _, stage in pipeline.STAGES:
+            spark.conf.set(common.BATCH_SETTING, "10000")
+            stage(spark, docs.limit(3), small)
+            assert seen() == common.BATCH
+        for own, most in (("0", common.BATCH), ("100", 100)):
+            spark.conf.set(common.BATCH_SETTING, own)
+            common.small_batches(spark)
+            assert seen() == most
+    finally:
+        spark.conf.set(common.BATCH_SETTING, before)
+
+
+def test_freed_memory_is_given_back(spark, small, monkeypatch):
+    """A task ends by giving back what it freed, and training leaves no automaton on the driver."""
+    given = []
+    monkeypatch.setattr(common, "give_back", lambda: given.append(1))
+    assert list(common.freed(lambda batches: (2 * x for x in batches))(iter([1, 2]))) == [2, 4] and given
+    langid.fit(spark.read.parquet(f"{small}/documents.parquet"))
+    assert langid.automaton.cache_info().currsize == 0
